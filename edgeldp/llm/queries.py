@@ -5,7 +5,7 @@ from __future__ import annotations
 from edgeldp import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe
+from . import bpe, packing, topk
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,6 +16,14 @@ def op1_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
 
 
-QUERIES = {"op1_bpe_round_trip": op1_bpe_round_trip}
+def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), 2048)
+
+
+def op10_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.top_k(_table(spark, sf_dir, "embeddings"), k=10, every=100)
+
+
+QUERIES = {"op1_bpe_round_trip": op1_bpe_round_trip, "op9_best_fit_packing": op9_best_fit_packing, "op10_exact_top_k": op10_exact_top_k}
 
 ORACLES: dict[str, str] = {}
