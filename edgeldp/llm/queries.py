@@ -5,7 +5,7 @@ from __future__ import annotations
 from edgeldp import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, packing, topk
+from . import bpe, chat, matroska, packing, topk, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,6 +16,22 @@ def op1_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"))
 
 
+def op3_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    said = "</s>[INST] ok [/INST]"
+    rows = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    more = spark.createDataFrame([(-1, 0, "user", said), (-1, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
+    path = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
+    return chat.read_back(chat.format_conversations(rows.unionByName(more), path), path)
+
+
+def op6_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(_table(spark, sf_dir, "pages"), least_bytes=0)
+
+
+def op8_matroska_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return matroska.digests(_table(spark, sf_dir, "documents"))
+
+
 def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), 2048)
 
@@ -24,6 +40,6 @@ def op10_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(_table(spark, sf_dir, "embeddings"), k=10, every=100)
 
 
-QUERIES = {"op1_bpe_round_trip": op1_bpe_round_trip, "op9_best_fit_packing": op9_best_fit_packing, "op10_exact_top_k": op10_exact_top_k}
+QUERIES = {f.__name__: f for f in (op1_bpe_round_trip, op3_chat_format, op6_warc_round_trip, op8_matroska_media, op9_best_fit_packing, op10_exact_top_k)}
 
 ORACLES: dict[str, str] = {}

@@ -100,7 +100,7 @@ def index(vectors: DataFrame, every: int, id_col: str = "vec_id", vector_col: st
 
     def build(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("id", kind="stable")
-        data = np.floor(SCALE * np.array(pdf["v"].tolist(), np.float64).reshape(len(pdf), -1))
+        data = np.floor(SCALE * np.array(pdf["v"].tolist(), np.float64).reshape(len(pdf), int(pdf["dim"].iloc[0])))
         order, bounds, centres, radii = build_tree(data)
         ids = pdf["id"].to_numpy(np.int64)[order]
         own = np.flatnonzero(ids % every == 0)
@@ -115,7 +115,7 @@ def _unpack(row) -> tuple:
     x = np.frombuffer(row.x)
     ids = np.frombuffer(row.ids, np.int64)
     radii = np.frombuffer(row.radii)
-    return x.reshape(len(ids), -1), ids, np.frombuffer(row.bounds, np.int64).reshape(-1, 2), np.frombuffer(row.centres).reshape(len(radii), -1), radii
+    return x.reshape(len(ids), row.dim), ids, np.frombuffer(row.bounds, np.int64).reshape(-1, 2), np.frombuffer(row.centres).reshape(len(radii), row.dim), radii
 
 
 def top_k(vectors: DataFrame, k: int = 10, every: int = 100, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -146,12 +146,12 @@ def top_k(vectors: DataFrame, k: int = 10, every: int = 100, id_col: str = "vec_
             for row in pdf.itertuples():
                 x, ids, bounds, centres, radii = _unpack(row)
                 qid = np.frombuffer(row.qid, np.int64)
-                q = np.frombuffer(row.q).reshape(len(qid), -1)
+                q = np.frombuffer(row.q).reshape(len(qid), row.dim)
                 own = np.where(np.frombuffer(row.qshard, np.int64) == row.shard, np.frombuffer(row.qplace, np.int64), -1)
                 least = np.full(len(qid), -np.inf)
                 if row.least is not None:
-                    for n, s in row.least:
-                        least[n] = s
+                    for bound in row.least:
+                        least[bound["n"]] = bound["least"]
                 n, i, s = search(x, ids, bounds, centres, radii, q, least, own, k)
                 yield pd.DataFrame({"dim": row.dim, "pack": row.pack, "home": row.home, "n": n.astype(np.int32), "query_id": qid[n], "vec_id": i, "score": s})
 
