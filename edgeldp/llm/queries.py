@@ -5,7 +5,7 @@ from __future__ import annotations
 from edgeldp import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, lm, matroska, packing, quality, topk, toxicity, warc
+from . import bpe, chat, jaccard, lm, matroska, packing, quality, topk, toxicity, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -42,6 +42,10 @@ def op6_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(_table(spark, sf_dir, "pages"), least_bytes=0)
 
 
+def op7_chosen_path_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.groups(_table(spark, sf_dir, "documents"))
+
+
 def op8_matroska_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return matroska.digests(_table(spark, sf_dir, "documents"))
 
@@ -56,7 +60,7 @@ def op10_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     f.__name__: f
-    for f in (op1_bpe_round_trip, op2_toxicity, op3_chat_format, op4_quality_cnn, op5_deleted_interpolation, op6_warc_round_trip, op8_matroska_media, op9_best_fit_packing, op10_exact_top_k)
+    for f in (op1_bpe_round_trip, op2_toxicity, op3_chat_format, op4_quality_cnn, op5_deleted_interpolation, op6_warc_round_trip, op7_chosen_path_join, op8_matroska_media, op9_best_fit_packing, op10_exact_top_k)
 }
 
 ORACLES: dict[str, str] = {}
