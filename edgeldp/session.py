@@ -42,13 +42,15 @@ def scratch(spark: SparkSession, name: str) -> str:
 
 
 def ship_package(spark: SparkSession) -> None:
-    """Send this package to the executors unless their import path has it already; once for each context."""
+    """Let the executors' Python find this package unless their import path has it already; once for each context."""
     root = Path(__file__).resolve().parents[1]
     context = spark.sparkContext
     if str(root) in os.environ.get("PYTHONPATH", "").split(os.pathsep) or getattr(context, "_edgeldp_shipped", False):
         return
-    with tempfile.TemporaryDirectory() as d:
-        path = f"{d}/edgeldp-{uuid.uuid4().hex}.zip"
+    if context.master.startswith("local") and not context.master.startswith("local-cluster"):
+        context.environment["PYTHONPATH"] = os.pathsep.join(filter(None, [str(root), context.environment.get("PYTHONPATH")]))
+    else:
+        path = f"{tempfile.mkdtemp(prefix='edgeldp-')}/edgeldp.zip"  # executors fetch it from the driver as long as that lives
         with zipfile.ZipFile(path, "w") as z:
             for p in sorted(root.glob("edgeldp/**/*.py")):
                 z.write(p, p.relative_to(root))
