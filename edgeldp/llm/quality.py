@@ -178,7 +178,7 @@ def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray, epochs: int = EPOC
 
 
 def train(docs: DataFrame, labels: DataFrame, modulus: int = 3, held: int = 1, rows: int = SAMPLE_ROWS) -> Network:
-    return fit(*labelled(docs, labels, "quality", modulus, held, rows, SAMPLE_TEXT_BYTES))
+    return fit(*labelled(docs, labels, "quality", modulus, held, rows, SAMPLE_TEXT_BYTES)[:3])
 
 
 def _with_scores(docs: DataFrame, net: Network, cut_at: float) -> DataFrame:

@@ -29,7 +29,7 @@ from .arrays import buffers, lower, mix, segment_hashes, steps
 from .samples import labelled, remainder
 
 #: Texts of each label and bytes of each text that the fit uses at most.
-SAMPLE_ROWS, SAMPLE_TEXT_BYTES = 2500, 24_000
+SAMPLE_ROWS, SAMPLE_TEXT_BYTES = 2000, 16_000
 #: Bytes of a word that the tree holds; Kneser-Ney discount; folds of the calibration; pooled count that a node needs.
 DEPTH, DISCOUNT, FOLDS, LEAST = 10, 0.75, 3, 2
 _END, _PAD = 256, 257
@@ -69,7 +69,7 @@ def _words(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np
 def _spell(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """First DEPTH symbols of each word: bytes, the end mark if it fits, padding."""
     at = starts[:, None] + np.arange(DEPTH)
-    out = raw[np.minimum(at, len(raw) - 1)].astype(np.int64) if len(raw) else np.zeros((0, DEPTH), np.int64)
+    out = raw[np.minimum(at, len(raw) - 1)].astype(np.int16) if len(raw) else np.zeros((0, DEPTH), np.int16)
     out[at == ends[:, None]] = _END
     out[at > ends[:, None]] = _PAD
     return out
@@ -86,7 +86,7 @@ def grow(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarra
     hashes, up, symbol, last, tally = [np.zeros(1, np.uint64)], [np.zeros(1, np.int64)], [np.full(1, _PAD)], [np.full(1, _END)], [counts[rows].sum(axis=0)[None].astype(float)]
     first = 0
     for k in range(spelled.shape[1]):
-        sym = spelled[rows, k]
+        sym = spelled[rows, k].astype(np.int64)
         on = sym != _PAD
         rows, parent, sym = rows[on], parent[on], sym[on]
         key, inverse = np.unique(parent * 258 + sym, return_inverse=True)
@@ -177,14 +177,17 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0) -> np.ndarray:
     return w
 
 
-def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray) -> Model:
-    """Models of both classes from labelled texts; one label alone gives a constant near it."""
+def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray, log_odds: float = 0.0) -> Model:
+    """Models of both classes from labelled texts; one label alone gives a constant near it.
+
+    ``log_odds`` corrects the base probability where the sample has more of one label than there is.
+    """
     raw, n = lower(raw), len(labels)
     starts, ends, row = _words(raw, off)
     _, first, same = np.unique(segment_hashes(raw, starts, ends), return_index=True, return_inverse=True)
     spelled = _spell(raw, starts[first], ends[first])
     fold = np.arange(n) % FOLDS
-    counts = np.zeros((FOLDS, 2, len(first)))
+    counts = np.zeros((FOLDS, 2, len(first)), np.float32)
     np.add.at(counts, (fold[row], labels[row], same), 1)
     seen = np.zeros((n, 5))
     for k in range(FOLDS):
@@ -194,6 +197,7 @@ def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray) -> Model:
         seen[fold == k] = evidence(ratio[same[own]], row[own], n)[fold == k]
     centre, scale = (seen.mean(axis=0), seen.std(axis=0) + 1e-6) if n else (np.zeros(5), np.ones(5))
     weights = _logistic((seen - centre) / scale, labels.astype(float))
+    weights[-1] += log_odds
     return Model(*grow(spelled, counts.sum(axis=0).T), weights, centre, scale)
 
 
