@@ -6,10 +6,10 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .operators import clustering
 from .plans import pipeline
-from .queries import base, collection
+from .queries import base, collection, estimates, relational, workloads
 from .sources import builders
 
-__all__ = ["collection", "flagship", "oracle_sql", "queries"]
+__all__ = ["collection", "estimates", "flagship", "oracle_sql", "queries", "relational", "workloads"]
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
