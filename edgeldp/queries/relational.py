@@ -99,7 +99,7 @@ def rel_running_window(spark, d):
 @query("rel_lag", "SELECT event_id, (epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)))::BIGINT AS gap FROM events")
 def rel_lag(spark, d):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    return table(spark, d, "events").select("event_id", (F.unix_micros("ts") - F.unix_micros(F.lag("ts").over(w))).alias("gap"))
+    return table(spark, d, "events").select("event_id", (F.unix_micros(F.col("ts").cast("timestamp")) - F.unix_micros(F.lag("ts").over(w).cast("timestamp"))).alias("gap"))
 
 
 @query("rel_topk", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20")
