@@ -10,8 +10,6 @@ from pyspark.sql import functions as F
 from ..session import cut
 from .collector import mirror
 
-CUT_EVERY = 4
-
 
 def degree(degrees: DataFrame, value: str = "d") -> DataFrame:
     return degrees.select("rank", F.col(value).cast("double").alias("centrality"))
@@ -28,7 +26,7 @@ def eigenvector(nodes: DataFrame, edges: DataFrame, k: int, eps1: float | None =
     With ``eps1`` each product with the observed matrix is debiased by a
     rank-one term, so the matrix is never made dense.
     """
-    arcs = mirror(edges)
+    arcs, nodes = cut(mirror(edges)), cut(nodes.select("rank"))
     vector = nodes.select("rank", F.lit(1.0).alias("x"))
     q = 0.0 if eps1 is None else 1 / (1 + math.exp(eps1))
     for turn in range(k):
@@ -38,8 +36,8 @@ def eigenvector(nodes: DataFrame, edges: DataFrame, k: int, eps1: float | None =
         if normalize:
             rows = rows.crossJoin(F.broadcast(rows.agg(F.max(F.abs("y")).alias("m")))).withColumn("y", F.when(F.col("m") > 0, F.col("y") / F.col("m")).otherwise(0.0))
         vector = rows.select("rank", F.col("y").alias("x"))
-        if turn % CUT_EVERY == CUT_EVERY - 1 and turn < k - 1:
-            vector = cut(vector)
+        if turn < k - 1:
+            vector = cut(vector)  # each step reads it three times, so an uncut plan would grow threefold
     return vector.select("rank", F.col("x").alias("centrality"))
 
 

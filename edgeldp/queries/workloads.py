@@ -166,7 +166,10 @@ def w10_variance(spark, d):
     return spark.range(1).select(r6(f.bit_variance(1e6, 100.0, 8.0), "variance"), r6(f.bit_variance(1e6, 100.0, 8.0, "conditional"), "conditional"))
 
 
-@query("w11_edges", s.with_(SUP, s.pairs()) + f"SELECT eps::DOUBLE AS eps, sum(truth)::BIGINT AS l_true, round(({{}} - {s.flip('eps')} * count(*)) / (2 * {s.keep('eps')} - 1), 6) AS l_est FROM all_pairs, range(1, 9) t(eps) GROUP BY 1".format(f"sum(CASE WHEN x < {s.flip('eps')} THEN 1 - truth ELSE truth END)"))
+_ONES = f"sum(CASE WHEN x < {s.flip('k')} THEN 1 - truth ELSE truth END)"
+
+
+@query("w11_edges", s.with_(SUP, s.pairs()) + f"SELECT k::DOUBLE AS eps, sum(truth)::BIGINT AS l_true, round(({_ONES} - {s.flip('k')} * count(*)) / (2 * {s.keep('k')} - 1), 6) AS l_est FROM all_pairs, range(1, 9) t(k) GROUP BY k")
 def w11_edges(spark, d):
     eps = F.explode(F.array(*[F.lit(float(e)) for e in range(1, 9)])).alias("eps")
     rows = perturb.true_bits(supplier(spark, d), PRF).select("truth", "x", eps)
