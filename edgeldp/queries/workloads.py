@@ -46,7 +46,7 @@ def _fixed_runs(alphas: dict[str, float]) -> str:
     for name, alpha in alphas.items():
         for eps in EPS:
             body = _TRUTH + split_sql(eps, alpha)
-            parts.append(f"SELECT '{name}' AS method, {eps} AS eps, round(({s.with_(body)} {_mse_sql(body, framework_cc(alpha * eps))}), 6) AS mse")
+            parts.append(f"SELECT '{name}' AS method, {eps}::DOUBLE AS eps, round(({s.with_(body)} {_mse_sql(body, framework_cc(alpha * eps))}), 6) AS mse")
     return " UNION ALL ".join(parts)
 
 
@@ -84,14 +84,14 @@ def w1_cc_mse(spark, d):
     return cc_errors(spark, d, ("supplier_clearance",), (2.0, 6.0))
 
 
-@query("w1_bits_only", " UNION ALL ".join(f"SELECT {e} AS eps, round(({s.with_(_TRUTH, s.reports(e, 1.0), s.triangles('obs_edges', 'otri'))} {_mse_sql('', bits_cc(e))}), 6) AS mse" for e in EPS))
+@query("w1_bits_only", " UNION ALL ".join(f"SELECT {e}::DOUBLE AS eps, round(({s.with_(_TRUTH, s.reports(e, 1.0), s.triangles('obs_edges', 'otri'))} {_mse_sql('', bits_cc(e))}), 6) AS mse" for e in EPS))
 def w1_bits_only(spark, d):
     g = supplier(spark, d)
     truth = cut(clustering.exact(g))
     return _union([_error(truth, baselines.bits_only_clustering(g, e, PRF, kernel="wedges")).select(F.lit(e).alias("eps"), r6("mse")) for e in EPS])
 
 
-@query("w2b_alpha_mod", " UNION ALL ".join(f"SELECT {a} AS alpha, {e} AS eps, q FROM ({s.with_(SUP, s.reports(a * e, (1 - a) * e), s.SUPPLIER_MEMBERS, s.modularity('obs_edges', 'degrees', 'd_star', s.debias('l', 'n_c * (n_c - 1) / 2.0', a * e)))} SELECT round(sum(q_c), 6) AS q FROM q)" for a in (0.3, 0.9) for e in EPS))
+@query("w2b_alpha_mod", " UNION ALL ".join(f"SELECT {a}::DOUBLE AS alpha, {e}::DOUBLE AS eps, q FROM ({s.with_(SUP, s.reports(a * e, (1 - a) * e), s.SUPPLIER_MEMBERS, s.modularity('obs_edges', 'degrees', 'd_star', s.debias('l', 'n_c * (n_c - 1) / 2.0', a * e)))} SELECT round(sum(q_c), 6) AS q FROM q)" for a in (0.3, 0.9) for e in EPS))
 def w2b_alpha_mod(spark, d):
     g = supplier(spark, d)
     rows = []
@@ -155,7 +155,7 @@ def w7_uplink(spark, d):
     return _union([sizes.select("graph", F.lit(m).alias("method"), r6(measures.uplink_kb(F.col("n"), m), "kb")) for m in ("framework", "bits_only", "synthetic")])
 
 
-@query("w9_dedicated", s.with_(SUP, s.SUPPLIER_MEMBERS, dedicated_sql(6.0)) + "SELECT 6.0 AS eps, round(sum(q_c), 6) AS q FROM q")
+@query("w9_dedicated", s.with_(SUP, s.SUPPLIER_MEMBERS, dedicated_sql(6.0)) + "SELECT 6.0::DOUBLE AS eps, round(sum(q_c), 6) AS q FROM q")
 def w9_dedicated(spark, d):
     g = supplier(spark, d)
     return modularity.total(baselines.dedicated_modularity(g, fifths(g), 6.0, prf=PRF)).select(F.lit(6.0).alias("eps"), r6("q"))
