@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import zlib
 from collections.abc import Iterator
 
@@ -109,3 +110,12 @@ def pairs_in_runs(sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """For runs of the given sizes laid end to end: each element's run and its place in the run."""
     run = np.repeat(np.arange(len(sizes)), sizes)
     return run, np.arange(len(run)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+
+
+def release() -> None:
+    """Give freed memory back to the system, so that a worker's later tasks don't add to what earlier ones needed."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass

@@ -28,11 +28,11 @@ from pyspark.sql import functions as F
 from .arrays import buffers, segment_hashes, steps
 
 #: Slices that one worker keeps; when more have been met, the cache starts anew.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 200_000
 #: Longer slices are merged one by one with a heap and are not kept.
 LONG_SLICE = 48
 #: Slices that are merged at once, and bytes of text in which equal slices are merged once.
-MERGE_ROWS, BLOCK_BYTES = 20_000, 12 << 20
+MERGE_ROWS, BLOCK_BYTES = 10_000, 4 << 20
 
 # What splits off an apostrophe at the start of a token.
 SUFFIX_ONE = "stmd"

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import cut
-from .arrays import buffers, mix, segment_hashes, steps, words
+from .arrays import buffers, mix, release, segment_hashes, steps, words
 
 SHINGLE, THRESHOLD, RECALL = 5, 0.8, 0.9999
 COORDS, DEPTH = 64, 3
@@ -109,6 +109,7 @@ def sign(docs: DataFrame) -> DataFrame:
                 keys, sketch = signature(sets, many)
                 cols = [batch.column("doc_id")[a:b], batch.column("uid")[a:b], pa.array(keys.view(np.int64)), pa.array(many), pa.array([r.tobytes() for r in sketch], pa.binary())]
                 yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "uid", "key", "n", "sketch"])
+            release()
 
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     return docs.select(F.col("doc_id").cast("long"), text.alias("text"), F.xxhash64(text).alias("uid")).mapInArrow(run, "doc_id long, uid long, key long, n long, sketch binary")

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..session import cut
-from .arrays import buffers
+from .arrays import buffers, release
 from .bpe import load
 
 END_ID = 0
@@ -55,6 +55,7 @@ def encode_pieces(docs: DataFrame, path: str, capacity: int) -> DataFrame:
             if rows:
                 row, piece, start, length, crc = map(np.array, zip(*rows))
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row)), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())], names=["doc_id", "piece", "start", "length", "ids_crc32"])
+            release()
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long")
 

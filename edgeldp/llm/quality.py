@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .arrays import buffers, steps
+from .arrays import buffers, release, steps
 from .samples import labelled, remainder
 
 #: Texts of each label and bytes of each text that the fit uses at most.
@@ -178,7 +178,9 @@ def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray, epochs: int = EPOC
 
 
 def train(docs: DataFrame, labels: DataFrame, modulus: int = 3, held: int = 1, rows: int = SAMPLE_ROWS) -> Network:
-    return fit(*labelled(docs, labels, "quality", modulus, held, rows, SAMPLE_TEXT_BYTES)[:3])
+    net = fit(*labelled(docs, labels, "quality", modulus, held, rows, SAMPLE_TEXT_BYTES)[:3])
+    release()
+    return net
 
 
 def _with_scores(docs: DataFrame, net: Network, cut_at: float) -> DataFrame:
@@ -190,6 +192,7 @@ def _with_scores(docs: DataFrame, net: Network, cut_at: float) -> DataFrame:
             parts = [forward(net, raw[off[i] : off[j]], off[i : j + 1] - off[i]) for i, j in steps(off, _BLOCK)]
             p = np.concatenate(parts) if parts else np.zeros(0)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(p), pa.array((p >= cut_at).astype(np.int32))], names=[*batch.schema.names, "score", "predicted"])
+            release()
 
     schema = ", ".join(f"`{c}` {t}" for c, t in docs.dtypes)
     return docs.mapInArrow(run, f"{schema}, score double, predicted int")
@@ -203,5 +206,7 @@ def scores(docs: DataFrame, net: Network, modulus: int = 3, held: int = 1, cut_a
 def keep_good(docs: DataFrame, net: Network, cut_at: float = 0.5) -> DataFrame:
     """The documents that are predicted good, with their columns."""
     columns = docs.columns
-    inner = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("own"), F.col("text").cast("string").alias("text"))
-    return _with_scores(inner, net, cut_at).where("predicted = 1").select("own.*")
+    free = [c if c == "text" else f"own_{k}" for k, c in enumerate(columns)]  # names that can't clash with the scores
+    inner = docs.toDF(*free).withColumn("text", F.col("text").cast("string"))
+    kept = _with_scores(inner, net, cut_at).where("predicted = 1")
+    return kept.select(*[F.col(c).cast(t).alias(n) for c, n, (_, t) in zip(free, columns, docs.dtypes)])

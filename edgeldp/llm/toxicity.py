@@ -25,15 +25,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .arrays import buffers, lower, mix, segment_hashes, steps
+from .arrays import buffers, lower, mix, release, segment_hashes, steps
 from .samples import labelled, remainder
 
 #: Texts of each label and bytes of each text that the fit uses at most.
-SAMPLE_ROWS, SAMPLE_TEXT_BYTES = 2000, 16_000
+SAMPLE_ROWS, SAMPLE_TEXT_BYTES = 1600, 12_000
 #: Bytes of a word that the tree holds; Kneser-Ney discount; folds of the calibration; pooled count that a node needs.
 DEPTH, DISCOUNT, FOLDS, LEAST = 10, 0.75, 3, 2
 _END, _PAD = 256, 257
-_BLOCK = 8 << 20
+_BLOCK = 3 << 20
 
 _SOLID = np.zeros(256, bool)
 _SOLID[128:] = True
@@ -183,8 +183,13 @@ def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray, log_odds: float =
     ``log_odds`` corrects the base probability where the sample has more of one label than there is.
     """
     raw, n = lower(raw), len(labels)
-    starts, ends, row = _words(raw, off)
-    _, first, same = np.unique(segment_hashes(raw, starts, ends), return_index=True, return_inverse=True)
+    parts = []
+    for i, j in steps(off):  # hashing needs many times the bytes it reads
+        at = _words(raw[off[i] : off[j]], off[i : j + 1] - off[i])
+        parts.append((at[0] + off[i], at[1] + off[i], at[2] + i, segment_hashes(raw[off[i] : off[j]], at[0], at[1])))
+    none = np.zeros(0, np.int64)
+    starts, ends, row, hashes = map(np.concatenate, zip(*parts)) if parts else (none, none, none, none)
+    _, first, same = np.unique(hashes, return_index=True, return_inverse=True)
     spelled = _spell(raw, starts[first], ends[first])
     fold = np.arange(n) % FOLDS
     counts = np.zeros((FOLDS, 2, len(first)), np.float32)
@@ -202,7 +207,9 @@ def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray, log_odds: float =
 
 
 def train(docs: DataFrame, labels: DataFrame, modulus: int = 4, held: int = 2, rows: int = SAMPLE_ROWS) -> Model:
-    return fit(*labelled(docs, labels, "toxic", modulus, held, rows, SAMPLE_TEXT_BYTES))
+    model = fit(*labelled(docs, labels, "toxic", modulus, held, rows, SAMPLE_TEXT_BYTES))
+    release()
+    return model
 
 
 def score_texts(model: Model, raw: np.ndarray, off: np.ndarray) -> np.ndarray:
@@ -232,6 +239,7 @@ def _with_scores(docs: DataFrame, model: Model, cut_at: float) -> DataFrame:
             raw, off = buffers(batch.column("text"))
             p = score_texts(shared.value, raw, off)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(p), pa.array((p >= cut_at).astype(np.int32))], names=[*batch.schema.names, "score", "predicted"])
+            release()
 
     schema = ", ".join(f"`{c}` {t}" for c, t in docs.dtypes)
     return docs.mapInArrow(run, f"{schema}, score double, predicted int")
@@ -240,5 +248,7 @@ def _with_scores(docs: DataFrame, model: Model, cut_at: float) -> DataFrame:
 def keep_ordinary(docs: DataFrame, model: Model, cut_at: float = 0.3) -> DataFrame:
     """The documents that aren't predicted toxic, with their columns."""
     columns = docs.columns
-    inner = docs.select(F.struct(*[F.col(f"`{c}`") for c in columns]).alias("own"), F.col("text").cast("string").alias("text"))
-    return _with_scores(inner, model, cut_at).where("predicted = 0").select("own.*")
+    free = [c if c == "text" else f"own_{k}" for k, c in enumerate(columns)]  # names that can't clash with the scores
+    inner = docs.toDF(*free).withColumn("text", F.col("text").cast("string"))
+    kept = _with_scores(inner, model, cut_at).where("predicted = 0")
+    return kept.select(*[F.col(c).cast(t).alias(n) for c, n, (_, t) in zip(free, columns, docs.dtypes)])
