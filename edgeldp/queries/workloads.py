@@ -12,12 +12,13 @@ from functools import reduce
 from pyspark.sql import functions as F
 
 from ..functions import formulas as f
+from ..graph import LdpGraph
 from ..operators import baselines, clustering, community, measures, modularity, perturb
 from ..plans import budget, pipeline, spec
 from ..session import cut
 from ..sources import builders
 from . import sql as s
-from .base import E1, PRF, customer, fifths, query, r6, supplier
+from .base import E1, PRF, customer, fifths, planted, query, r6, supplier
 from .collection import CUS, SUP, limits, refined
 from .estimates import bits_cc, dedicated_sql, framework_cc, random_sets, sets_sql, split_sql
 from .estimates import _CC as CC_SQL
@@ -112,21 +113,28 @@ def w3_mod_re(spark, d):
     for eps in (2.0, 6.0):
         framework = pipeline.estimate_modularity(pipeline.collect(g, eps, "modularity", prf=PRF), members)
         bits = baselines.bits_only_modularity(g, members, eps, PRF)
-        for method, q in (("framework", framework), ("bits_only", bits)):
+        made = modularity.exact(baselines.synthetic_graph(g, eps, 4, prf=PRF), members)
+        for method, q in (("framework", framework), ("bits_only", bits), ("synthetic", made)):
             rows.append(modularity.total(q).select(F.lit(method).alias("method"), F.lit(eps).alias("eps"), r6(measures.relative_error(F.lit(float(truth)), F.col("q")), "re")))
     return _union(rows)
 
 
 @query("w4_partition")
 def w4_partition(spark, d):
-    """Agreement of the communities found from reports with those of the true graph."""
+    """Agreement of the communities found from reports, and in synthetic graphs, with those of the true graph."""
     g = customer(spark, d)
     truth = cut(community.detect(g.nodes, g.edges, g.degrees(), "d"))
     rows = []
     for eps in (5.0, 8.0):
         r = pipeline.collect(g, eps, "modularity", prf=PRF)
-        found = cut(community.detect(r.nodes, r.edges, r.degrees, "d_star", r.plan.bits))
-        rows.append(measures.ari(truth, found).crossJoin(measures.ami(truth, found)).select(F.lit("framework").alias("method"), F.lit(eps).alias("eps"), r6("ari"), r6("ami")))
+        made = baselines.synthetic_graph(g, eps, 4, prf=PRF)
+        partitions = (
+            ("framework", community.detect(r.nodes, r.edges, r.degrees, "d_star", r.plan.bits)),
+            ("synthetic", community.detect(made.nodes, made.edges, made.degrees(), "d")),
+        )
+        for method, found in partitions:
+            found = cut(found)
+            rows.append(measures.ari(truth, found).crossJoin(measures.ami(truth, found)).select(F.lit(method).alias("method"), F.lit(eps).alias("eps"), r6("ari"), r6("ami")))
     return _union(rows)
 
 
@@ -139,11 +147,35 @@ def w5_sizes(spark, d):
     return _union(rows)
 
 
-@query("w6_random_comm", s.with_(SUP, s.reports(E1, 1.0), sets_sql(100, 0.2, "big"), s.modularity("obs_edges", "degrees", "d_star", s.debias("l", "n_c * (n_c - 1) / 2.0", E1))) + "SELECT count(*) AS sets, round(avg(q_c), 6) AS mean_q, round(quantile_cont(q_c, 0.5), 6) AS median_q FROM q")
+#: Sets of each size, and the sizes as shares of all nodes.
+SETS, SHARES = 500, {"small": 0.05, "large": 0.2}
+
+
+def _truth_sql(edges: str = "edges", degrees: str = "deg") -> str:
+    """The table ``truth`` like ``q`` of the true graph, for the same members."""
+    return s.modularity(edges, degrees, "d", "l::DOUBLE").replace("inner_l", "inner_true").replace("mass", "mass_true").replace("q AS (", "truth AS (")
+
+
+def _set_errors(size: str, method: str, eps: float, value: str) -> str:
+    q = s.modularity("obs_edges", "degrees", value, s.debias("l", "n_c * (n_c - 1) / 2.0", eps))
+    body = s.with_(SUP, s.reports(eps, 1.0), sets_sql(SETS, SHARES[size], size), q, _truth_sql())
+    return f"SELECT '{size}' AS size, '{method}' AS method, sets, mean_re, median_re FROM ({body} SELECT count(*) AS sets, round(avg(re), 6) AS mean_re, round(quantile_cont(re, 0.5), 6) AS median_re FROM (SELECT abs(t.q_c - q.q_c) / abs(t.q_c) AS re FROM truth t JOIN q USING (community) WHERE abs(t.q_c) > 1e-9))"
+
+
+@query("w6_random_comm", " UNION ALL ".join(_set_errors(size, *how) for size in SHARES for how in (("framework", E1, "d_star"), ("bits_only", E1 + 1.0, "d_bits"))))
 def w6_random_comm(spark, d):
+    """Relative error of the modularity of overlapping random communities, small and large, by method at a budget of 4."""
     g, edges, degrees = refined(spark, d)
-    q = modularity.estimate(edges, degrees, random_sets(g.nodes, 100, 0.2, "big"), E1)
-    return q.agg(F.count(F.lit(1)).alias("sets"), r6(F.avg("q_c"), "mean_q"), r6(F.expr("percentile(q_c, 0.5)"), "median_q"))
+    edges, degrees = cut(edges), cut(degrees)
+    bits, bit_degrees = baselines.bits_only_reports(g, E1 + 1.0, PRF)
+    rows = []
+    for size, share in SHARES.items():
+        members = cut(random_sets(g.nodes, SETS, share, size))
+        truth = modularity.exact(g, members).select("community", F.col("q_c").alias("truth")).where(F.abs("truth") > 1e-9)
+        for method, q in (("framework", modularity.estimate(edges, degrees, members, E1)), ("bits_only", modularity.estimate(bits, bit_degrees, members, E1 + 1.0, "d_bits"))):
+            errors = q.join(truth, "community").select(measures.relative_error(F.col("truth"), F.col("q_c")).alias("re"))
+            rows.append(errors.agg(F.lit(size).alias("size"), F.lit(method).alias("method"), F.count(F.lit(1)).alias("sets"), r6(F.avg("re"), "mean_re"), r6(F.expr("percentile(re, 0.5)"), "median_re")))
+    return _union(rows)
 
 
 _KB = "CASE method WHEN 'bits_only' THEN (n // 2) / 8.0 WHEN 'framework' THEN (n // 2) / 8.0 + 2 ELSE n * 6 / 8.0 END / 1000.0"
@@ -155,10 +187,62 @@ def w7_uplink(spark, d):
     return _union([sizes.select("graph", F.lit(m).alias("method"), r6(measures.uplink_kb(F.col("n"), m), "kb")) for m in ("framework", "bits_only", "synthetic")])
 
 
-@query("w9_dedicated", s.with_(SUP, s.SUPPLIER_MEMBERS, dedicated_sql(6.0)) + "SELECT 6.0::DOUBLE AS eps, round(sum(q_c), 6) AS q FROM q")
-def w9_dedicated(spark, d):
+@query("w8_runtime")
+def w8_runtime(spark, d):
+    """Milliseconds that the collector takes from reports to estimates; collection is not counted."""
     g = supplier(spark, d)
-    return modularity.total(baselines.dedicated_modularity(g, fifths(g), 6.0, prf=PRF)).select(F.lit(6.0).alias("eps"), r6("q"))
+    g = LdpGraph(cut(g.nodes), cut(g.edges))
+    members, rows = cut(fifths(g)), []
+    for eps in EPS:
+        r = pipeline.collect(g, eps, allocation=0.7, prf=PRF)
+        bits, bit_degrees = baselines.bits_only_reports(g, eps, PRF)
+        made = baselines.synthetic_graph(g, eps, 4, prf=PRF)
+        makes = {
+            ("clustering", "framework"): lambda: pipeline.estimate_clustering(r),
+            ("clustering", "bits_only"): lambda: clustering.estimate(bits, bit_degrees, r.n, eps, degree="d_bits"),
+            ("clustering", "synthetic"): lambda: clustering.exact(made),
+            ("modularity", "framework"): lambda: pipeline.estimate_modularity(r, members),
+            ("modularity", "bits_only"): lambda: modularity.estimate(bits, bit_degrees, members, eps, "d_bits"),
+            ("modularity", "synthetic"): lambda: modularity.exact(made, members),
+        }
+        rows += [(*names, eps, 1000 * measures.timed(make)) for names, make in makes.items()]
+    return spark.createDataFrame(rows, "metric string, method string, eps double, ms double")
+
+
+_W9 = (2.0, 6.0)
+_W9_ALPHA = 0.7
+
+
+def _w9_cc(eps: float) -> str:
+    noise = s.laplace(s.uniform("dcc", "rank", "0"), 1 / eps)
+    body = s.with_(_TRUTH, split_sql(eps, _W9_ALPHA))
+    framework = f"SELECT 'clustering' AS task, 'framework' AS method, {eps}::DOUBLE AS eps, round(({body} {_mse_sql('', framework_cc(_W9_ALPHA * eps))}), 6) AS error"
+    return framework + f" UNION ALL SELECT 'clustering', 'dedicated', {eps}::DOUBLE, round(({s.with_(_TRUTH)} SELECT avg(pow({noise}, 2)) FROM cc), 6)"
+
+
+def _w9_mod(eps: float) -> str:
+    q = s.modularity("obs_edges", "degrees", "d_star", s.debias("l", "n_c * (n_c - 1) / 2.0", _W9_ALPHA * eps))
+    framework = s.with_(CUS, s.MEMBERS, s.reports(_W9_ALPHA * eps, (1 - _W9_ALPHA) * eps), q, _truth_sql())
+    dedicated = s.with_(CUS, s.MEMBERS, dedicated_sql(eps), _truth_sql())
+    error = "SELECT abs(a - b) / abs(a) FROM (SELECT sum(q_c) AS a FROM truth), (SELECT sum(q_c) AS b FROM q)"
+    return " UNION ALL ".join(f"SELECT 'modularity' AS task, '{m}' AS method, {eps}::DOUBLE AS eps, round(({b} {error}), 6) AS error" for m, b in (("framework", framework), ("dedicated", dedicated)))
+
+
+@query("w9_dedicated", " UNION ALL ".join(f(eps) for f in (_w9_cc, _w9_mod) for eps in _W9))
+def w9_dedicated(spark, d):
+    """The framework and mechanisms made for one metric: error of clustering, and of the modularity of planted communities."""
+    g, h = supplier(spark, d), customer(spark, d)
+    h = LdpGraph(cut(h.nodes), cut(h.edges))
+    truth, members, rows = cut(clustering.exact(g)), cut(planted(spark, d, h)), []
+    exact = float(modularity.total(modularity.exact(h, members)).first()[0])
+    for eps in _W9:
+        cc = pipeline.estimate_clustering(pipeline.collect(g, eps, allocation=_W9_ALPHA, prf=PRF))
+        q = pipeline.estimate_modularity(pipeline.collect(h, eps, "modularity", _W9_ALPHA, PRF), members)
+        for method, estimate in (("framework", cc), ("dedicated", baselines.dedicated_clustering(g, eps, prf=PRF))):
+            rows.append(_error(truth, estimate).select(F.lit("clustering").alias("task"), F.lit(method).alias("method"), F.lit(eps).alias("eps"), r6("mse", "error")))
+        for method, estimate in (("framework", q), ("dedicated", baselines.dedicated_modularity(h, members, eps, prf=PRF))):
+            rows.append(modularity.total(estimate).select(F.lit("modularity").alias("task"), F.lit(method).alias("method"), F.lit(eps).alias("eps"), r6(measures.relative_error(F.lit(exact), F.col("q")), "error")))
+    return _union(rows)
 
 
 @query("w10_variance", f"SELECT round({s.variance('1000000.0', '100.0', 8.0)}, 6) AS variance, round({s.variance('1000000.0', '100.0', 8.0, 'conditional')}, 6) AS conditional")
