@@ -30,6 +30,11 @@ def _union(frames):
     return reduce(lambda a, b: a.unionByName(b), frames)
 
 
+def _kept(g: LdpGraph) -> LdpGraph:
+    """The same graph, written once: sweeps read it many times."""
+    return LdpGraph(cut(g.nodes), cut(g.edges))
+
+
 def _error(truth, estimate):
     return measures.mse(truth, estimate, "rank")
 
@@ -54,7 +59,7 @@ def _fixed_runs(alphas: dict[str, float]) -> str:
 @query("w2_alpha_cc", _fixed_runs({"0.3": 0.3, "0.5": 0.5, "0.7": 0.7, "0.9": 0.9}))
 def w2_alpha_cc(spark, d):
     """Clustering error for constant shares."""
-    g = supplier(spark, d)
+    g = _kept(supplier(spark, d))
     truth = cut(clustering.exact(g))
     rows = []
     for alpha in (0.3, 0.5, 0.7, 0.9):
@@ -68,7 +73,7 @@ def cc_errors(spark, d, names, eps_list, groups=4):
     """graph, method, eps, mse of the framework, both baselines and of predicting 0."""
     rows = []
     for name in names:
-        g = builders.REGISTRY[name](spark, d)
+        g = _kept(builders.REGISTRY[name](spark, d))
         truth = cut(clustering.exact(g))
         rows.append(baselines.uniform_error_floor(truth).select(F.lit(name).alias("graph"), F.lit("zero").alias("method"), F.lit(0.0).alias("eps"), r6("mse")))
         for eps in eps_list:
@@ -87,14 +92,14 @@ def w1_cc_mse(spark, d):
 
 @query("w1_bits_only", " UNION ALL ".join(f"SELECT {e}::DOUBLE AS eps, round(({s.with_(_TRUTH, s.reports(e, 1.0), s.triangles('obs_edges', 'otri'))} {_mse_sql('', bits_cc(e))}), 6) AS mse" for e in EPS))
 def w1_bits_only(spark, d):
-    g = supplier(spark, d)
+    g = _kept(supplier(spark, d))
     truth = cut(clustering.exact(g))
     return _union([_error(truth, baselines.bits_only_clustering(g, e, PRF, kernel="wedges")).select(F.lit(e).alias("eps"), r6("mse")) for e in EPS])
 
 
 @query("w2b_alpha_mod", " UNION ALL ".join(f"SELECT {a}::DOUBLE AS alpha, {e}::DOUBLE AS eps, q FROM ({s.with_(SUP, s.reports(a * e, (1 - a) * e), s.SUPPLIER_MEMBERS, s.modularity('obs_edges', 'degrees', 'd_star', s.debias('l', 'n_c * (n_c - 1) / 2.0', a * e)))} SELECT round(sum(q_c), 6) AS q FROM q)" for a in (0.3, 0.9) for e in EPS))
 def w2b_alpha_mod(spark, d):
-    g = supplier(spark, d)
+    g = _kept(supplier(spark, d))
     rows = []
     for alpha in (0.3, 0.9):
         for eps in EPS:
@@ -106,7 +111,7 @@ def w2b_alpha_mod(spark, d):
 @query("w3_mod_re")
 def w3_mod_re(spark, d):
     """Relative error of the total modularity of the communities that the true graph has."""
-    g = customer(spark, d)
+    g = _kept(customer(spark, d))
     members = cut(community.detect(g.nodes, g.edges, g.degrees(), "d"))
     truth = modularity.total(modularity.exact(g, members)).first()[0]
     rows = []
@@ -122,7 +127,7 @@ def w3_mod_re(spark, d):
 @query("w4_partition")
 def w4_partition(spark, d):
     """Agreement of the communities found from reports, and in synthetic graphs, with those of the true graph."""
-    g = customer(spark, d)
+    g = _kept(customer(spark, d))
     truth = cut(community.detect(g.nodes, g.edges, g.degrees(), "d"))
     rows = []
     for eps in (5.0, 8.0):
@@ -140,7 +145,7 @@ def w4_partition(spark, d):
 
 @query("w5_sizes")
 def w5_sizes(spark, d):
-    g = customer(spark, d)
+    g = _kept(customer(spark, d))
     rows = [community.sizes(community.detect(g.nodes, g.edges, g.degrees(), "d")).withColumn("source", F.lit("truth"))]
     r = pipeline.collect(g, 8.0, "modularity", prf=PRF)
     rows.append(community.sizes(community.detect(r.nodes, r.edges, r.degrees, "d_star", r.plan.bits)).withColumn("source", F.lit("eps 8")))
@@ -190,8 +195,7 @@ def w7_uplink(spark, d):
 @query("w8_runtime")
 def w8_runtime(spark, d):
     """Milliseconds that the collector takes from reports to estimates; collection is not counted."""
-    g = supplier(spark, d)
-    g = LdpGraph(cut(g.nodes), cut(g.edges))
+    g = _kept(supplier(spark, d))
     members, rows = cut(fifths(g)), []
     for eps in EPS:
         r = pipeline.collect(g, eps, allocation=0.7, prf=PRF)
@@ -231,8 +235,7 @@ def _w9_mod(eps: float) -> str:
 @query("w9_dedicated", " UNION ALL ".join(f(eps) for f in (_w9_cc, _w9_mod) for eps in _W9))
 def w9_dedicated(spark, d):
     """The framework and mechanisms made for one metric: error of clustering, and of the modularity of planted communities."""
-    g, h = supplier(spark, d), customer(spark, d)
-    h = LdpGraph(cut(h.nodes), cut(h.edges))
+    g, h = _kept(supplier(spark, d)), _kept(customer(spark, d))
     truth, members, rows = cut(clustering.exact(g)), cut(planted(spark, d, h)), []
     exact = float(modularity.total(modularity.exact(h, members)).first()[0])
     for eps in _W9:

@@ -6,9 +6,10 @@ from pyspark.sql import functions as F
 
 from edgeldp.functions import formulas as f
 from edgeldp.functions.prf import Prf
-from edgeldp.graph import build, densify
+from edgeldp.graph import LdpGraph, build, densify
 from edgeldp.operators import clustering, collector, community, measures, modularity, packed, perturb, triangles
 from edgeldp.plans import allocate, budget
+from edgeldp.session import cut
 
 FIXTURES = {
     "tail": (4, [(1, 2), (1, 3), (2, 3), (3, 4)]),
@@ -78,6 +79,7 @@ def test_shares_of_the_budget():
 
 def test_edge_counts_are_unbiased(spark):
     g = make(spark, *FIXTURES["bridge"])
+    g = LdpGraph(cut(g.nodes), cut(g.edges))
     total, runs = 0.0, 60
     for seed in range(runs):
         total += collector.edge_count(perturb.ones(perturb.half_matrix(g, 2.0, Prf(seed, "xxhash64"))), 6, 2.0).first().l_est
