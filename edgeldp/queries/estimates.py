@@ -303,6 +303,33 @@ def similar_top_k(spark, d):
     return similarity.top_k(similarity.structural(g.edges, asked(g), g.degrees()), 5).select("u", "place", "v", r6("score"))
 
 
+@query("struct_sim_exact_all")
+def struct_sim_exact_all(spark, d):
+    """All pairs that share a neighbour; the score of any other is 0."""
+    g = supplier(spark, d)
+    return similarity.structural(g.edges, None, g.degrees()).select("u", "v", "common", r6("score"))
+
+
+@query("struct_sim_private_all")
+def struct_sim_private_all(spark, d):
+    g, edges, degrees = refined(spark, d)
+    return similarity.private(edges, None, degrees, g.n(), E1).select("u", "v", r6("common"), r6("score"))
+
+
+@query("cosine_sim_all")
+def cosine_sim_all(spark, d):
+    """All pairs that share a neighbour; the cosine of any other is 0."""
+    g = supplier(spark, d)
+    return similarity.structural(g.edges, None, g.degrees()).select("u", "v", r6("score", "cosine"))
+
+
+@query("similar_top_k_all")
+def similar_top_k_all(spark, d):
+    """The five most similar of all other nodes, for every node."""
+    g = supplier(spark, d)
+    return similarity.top_k_all(similarity.structural(g.edges, None, g.degrees()), g.nodes, 5).select("u", "place", "v", r6("score"))
+
+
 @query("hubs_top_k", s.with_(SUP) + "SELECT rank, d::DOUBLE AS centrality FROM deg ORDER BY d DESC, rank LIMIT 10")
 def hubs_top_k(spark, d):
     return centrality.top_k(centrality.degree(supplier(spark, d).degrees()), 10)
