@@ -9,6 +9,14 @@ expressions don't sway the comparison: the log-likelihood ratio of a byte is a
 number for each known node, and one for each node's unknown children, in which
 the shared part cancels.
 
+The tree holds the first DEPTH symbols of a word.  From there on, and in words
+of DEPTH bytes or more from the first byte that the tree doesn't know, a byte
+is scored by what follows the last bytes before it, up to CONTEXT of them: a
+second tree holds all such runs of long words, and the discounted shares of
+longer contexts are mixed with those of shorter ones as far as both classes have
+the context.  A text without blanks is one long word; it counts by pieces of
+PIECE symbols.
+
 A text's evidence is the difference of its two length-normalised
 log-likelihoods (per word) and the strongest words.  Its probability comes from
 a logistic fit to out-of-fold evidence.  Labels are learnt from a bounded
@@ -18,6 +26,7 @@ get the fit's base probability.
 
 from __future__ import annotations
 
+import unicodedata
 from typing import NamedTuple
 
 import numpy as np
@@ -30,14 +39,23 @@ from .samples import labelled, remainder
 
 #: Texts of each label and bytes of each text that the fit uses at most.
 SAMPLE_ROWS, SAMPLE_TEXT_BYTES = 1600, 12_000
-#: Bytes of a word that the tree holds; Kneser-Ney discount; folds of the calibration; pooled count that a node needs.
+#: Symbols of a word that the first tree holds; Kneser-Ney discount; folds of the calibration; pooled count that a node needs.
 DEPTH, DISCOUNT, FOLDS, LEAST = 10, 0.75, 3, 2
+#: Bytes of context beyond the tree; symbols of a long word that count as one word of evidence.
+CONTEXT, PIECE = 5, 20
+#: Different runs that the fit counts at most before it drops those seen once; positions handled at once.
+RUNS, _SLAB = 1 << 20, 1 << 18
 _END, _PAD = 256, 257
 _BLOCK = 3 << 20
 
 _SOLID = np.zeros(256, bool)
 _SOLID[128:] = True
 _SOLID[np.r_[65:91, 97:123]] = True
+
+#: Code points that part words as ASCII ones do: separators, punctuation, controls, blanks of no width.
+_BREAK = np.zeros(0x110000, bool)
+_BREAK[[c for c in range(0x80, 0x20000) if unicodedata.category(chr(c))[0] in "ZP" or unicodedata.category(chr(c)) == "Cc"]] = True
+_BREAK[[0x200B, 0x2060, 0xFEFF]] = True
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -48,14 +66,30 @@ class Model(NamedTuple):
     weights: np.ndarray
     centre: np.ndarray
     scale: np.ndarray
+    runs: tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]  # of the tree of runs: nodes, share and backoff mass by class, whether both classes have it
+
+
+def _solid(raw: np.ndarray) -> np.ndarray:
+    """Which bytes belong to words: ASCII letters, and all of a non-ASCII character that isn't a break."""
+    solid = _SOLID[raw]
+    for least, most, size, bits in ((0xC2, 0xDF, 2, 31), (0xE0, 0xEF, 3, 15), (0xF0, 0xF4, 4, 7)):
+        at = np.flatnonzero((raw >= least) & (raw <= most))
+        at = at[at + size <= len(raw)]
+        code = raw[at].astype(np.int32) & bits
+        for k in range(1, size):
+            code = (code << 6) | (raw[at + k] & 63)
+        at = at[_BREAK[np.minimum(code, 0x10FFFF)]]
+        for k in range(size):
+            solid[at + k] = False
+    return solid
 
 
 def _words(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Starts and ends of runs of letters and non-ASCII bytes, and each one's row."""
+    """Starts and ends of runs of letters and non-ASCII characters other than breaks, and each one's row."""
     if not len(raw):
         z = np.zeros(0, np.int64)
         return z, z, z
-    solid = _SOLID[raw]
+    solid = _solid(raw)
     begin, stop = solid.copy(), solid.copy()
     begin[1:] &= ~solid[:-1]
     stop[:-1] &= ~solid[1:]
@@ -79,8 +113,8 @@ def _down(node: np.ndarray, symbol: np.ndarray) -> np.ndarray:
     return mix(node ^ ((symbol.astype(np.uint64) + np.uint64(1)) * _STEP))
 
 
-def grow(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Nodes, gains and misses from different words and their counts (one column for each class)."""
+def _tree(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Hash, parent, symbol, the symbol before and counts of the nodes of a tree of words; the root is the first."""
     rows = np.flatnonzero(counts.sum(axis=1) > 0)
     parent = np.zeros(len(rows), np.int64)
     hashes, up, symbol, last, tally = [np.zeros(1, np.uint64)], [np.zeros(1, np.int64)], [np.full(1, _PAD)], [np.full(1, _END)], [counts[rows].sum(axis=0)[None].astype(float)]
@@ -103,7 +137,25 @@ def grow(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarra
         on = keep[inverse]
         rows, parent = rows[on], begin + number[inverse[on]]
         first = begin
-    hashes, up, symbol, last, n = (np.concatenate(x) for x in (hashes, up, symbol, last, tally))
+    return tuple(np.concatenate(x) for x in (hashes, up, symbol, last, tally))
+
+
+def grow_runs(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Nodes of runs, their shares of their parents and backoff masses by class, and whether both classes have them."""
+    hashes, up, _, _, n = _tree(spelled, counts)
+    real = np.arange(1, len(hashes))
+    kids, share = np.full(n.shape, 0.5), np.zeros(n.shape)
+    for c in (0, 1):
+        np.add.at(kids[:, c], up[real], n[real, c] > 0)
+    share[real] = np.maximum(n[real] - DISCOUNT, 0) / np.maximum(n[up[real]], 1)
+    mass = np.minimum(1, DISCOUNT * kids / np.maximum(n, 1))
+    order = np.argsort(hashes)
+    return hashes[order], share[order], mass[order], (n > 0).all(axis=1)[order]
+
+
+def grow(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Nodes, gains and misses from different words and their counts (one column for each class)."""
+    hashes, up, symbol, last, n = _tree(spelled, counts)
     real = np.arange(1, len(hashes))
     follow = np.zeros((258, 258))
     np.add.at(follow, (last[real], symbol[real]), 1)  # in how many contexts a symbol follows another one
@@ -126,9 +178,9 @@ def grow(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return hashes[order], gain[order], miss[order]
 
 
-def word_ratios(spelled: np.ndarray, nodes: np.ndarray, gain: np.ndarray, miss: np.ndarray) -> np.ndarray:
-    """log P(word | toxic) - log P(word | ordinary)."""
-    out = np.zeros(len(spelled))
+def word_ratios(spelled: np.ndarray, nodes: np.ndarray, gain: np.ndarray, miss: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """log P(first symbols | toxic) - log P(first symbols | ordinary), and how many symbols that covers."""
+    out, reach = np.zeros(len(spelled)), np.zeros(len(spelled), np.int64)
     rows = np.arange(len(spelled))
     node = np.zeros(len(spelled), np.uint64)
     at = np.full(len(spelled), np.searchsorted(nodes, np.uint64(0)))
@@ -136,15 +188,109 @@ def word_ratios(spelled: np.ndarray, nodes: np.ndarray, gain: np.ndarray, miss:
         sym = spelled[rows, k]
         on = sym != _PAD
         rows, node, at, sym = rows[on], node[on], at[on], sym[on]
+        reach[rows] = k + 1
         node = _down(node, sym)
         to = np.minimum(np.searchsorted(nodes, node), len(nodes) - 1)
         hit = nodes[to] == node
         out[rows[~hit]] += miss[at[~hit]]
         rows, node, at = rows[hit], node[hit], to[hit]
         out[rows] += gain[at]
+    return out, reach
+
+
+def _slabs(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray):
+    """The symbols of words laid end to end, slab by slab.
+
+    Yields the words and the places in them of a slab's symbols, the end marks
+    included, and a matrix of the CONTEXT + 1 symbols from each on, after
+    ``lead`` rows that come before the slab.
+    """
+    stop = np.cumsum(ends - starts + 1)
+    total = int(stop[-1]) if len(stop) else 0
+    first = stop - (ends - starts + 1)
+    for a in range(0, total, _SLAB):
+        lead = min(a, CONTEXT)
+        flat = np.arange(a - lead, min(a + _SLAB, total))
+        word = np.searchsorted(stop, flat, "right")
+        place = flat - first[word]
+        at = (starts[word] + place)[:, None] + np.arange(CONTEXT + 1)
+        last = ends[word][:, None]
+        runs = raw[np.minimum(at, len(raw) - 1)].astype(np.int16)
+        runs[at == last] = _END
+        runs[at > last] = _PAD
+        yield word, place, runs, lead
+
+
+def count_runs(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Runs of CONTEXT + 1 symbols of words and their counts, from the counts of the words (one row each).
+
+    Where there are more than RUNS different ones, those seen once are dropped.
+    """
+    keys, tally = np.zeros(0, np.int64), np.zeros((0, counts.shape[1]), np.float32)
+    places = 9 * np.arange(CONTEXT, -1, -1)
+    for word, _, runs, lead in _slabs(raw, starts, ends):
+        packed = (runs[lead:].astype(np.int64) << places).sum(axis=1)
+        keys, inverse = np.unique(np.concatenate([keys, packed]), return_inverse=True)
+        weight = np.concatenate([tally, counts[word[lead:]]])
+        tally = np.stack([np.bincount(inverse, weight[:, c], len(keys)) for c in range(weight.shape[1])], axis=1).astype(np.float32)
+        if len(keys) > RUNS:
+            keep = tally.sum(axis=1) >= LEAST
+            keys, tally = keys[keep], tally[keep]
+    return ((keys[:, None] >> places) & 511).astype(np.int16), tally
+
+
+def tail_ratios(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, reach: np.ndarray, runs: tuple, pieces: np.ndarray) -> np.ndarray:
+    """Sums for the pieces of words over the symbols from ``reach`` on; ``pieces`` is the first piece of each word, and their number at its end."""
+    nodes, share, mass, both = runs
+    out = np.zeros(pieces[-1])
+    root = np.searchsorted(nodes, np.uint64(0))
+    for word, place, spelled, lead in _slabs(raw, starts, ends):
+        p = np.full((len(word), 2), 1 / 257)
+        rows = np.arange(len(word))
+        node, at = np.zeros(len(word), np.uint64), np.full(len(word), root)
+        for k in range(CONTEXT + 1):
+            sym = spelled[rows, k]
+            on = (sym != _PAD) & (rows + k < len(word))
+            rows, node, at, sym = rows[on], node[on], at[on], sym[on]
+            node = _down(node, sym)
+            to = np.minimum(np.searchsorted(nodes, node), len(nodes) - 1)
+            hit = nodes[to] == node
+            use = both[at]
+            p[rows[use] + k] = np.where(hit, share[to].T, 0.0).T[use] + mass[at[use]] * p[rows[use] + k]
+            rows, node, at = rows[hit], node[hit], to[hit]
+        own = np.arange(len(word)) >= lead
+        own &= place >= reach[word]
+        out += np.bincount(pieces[word[own]] + np.minimum(place[own] // PIECE, pieces[word[own] + 1] - pieces[word[own]] - 1), np.log(p[own, 1] / p[own, 0]), len(out))
     return out
 
 
+def piece_counts(lens: np.ndarray) -> np.ndarray:
+    """How many pieces words of these lengths count as."""
+    return np.maximum(1, -(-lens // PIECE))
+
+
+def all_ratios(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, tree: tuple, runs: tuple) -> np.ndarray:
+    """Ratios of the pieces of words, word by word."""
+    ratio, reach = word_ratios(_spell(raw, starts, ends), *tree)
+    size = piece_counts(ends - starts)
+    first = np.cumsum(size) - size
+    out = np.zeros(int(size.sum()))
+    out[first] = ratio
+    far = np.flatnonzero(ends - starts >= DEPTH)
+    if len(far):
+        own = np.concatenate([[0], np.cumsum(size[far])])
+        more = tail_ratios(raw, starts[far], ends[far], reach[far], runs, own)
+        out[np.repeat(first[far] - own[:-1], size[far]) + np.arange(own[-1])] += more
+    return out
+
+
+def spread(ratio: np.ndarray, size: np.ndarray, same: np.ndarray, row: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Ratios and rows of the pieces of all words, from those of different words."""
+    first, often = np.cumsum(size) - size, size[same]
+    place = np.arange(int(often.sum())) - np.repeat(np.cumsum(often) - often, often)
+    return ratio[np.repeat(first[same], often) + place], np.repeat(row, often)
+
+
 def evidence(ratio: np.ndarray, row: np.ndarray, n: int) -> np.ndarray:
     """Per text: mean ratio of its words, the two strongest ones, and the share and log count of strong ones."""
     words = np.bincount(row, minlength=n)
@@ -190,20 +336,24 @@ def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray, log_odds: float =
     none = np.zeros(0, np.int64)
     starts, ends, row, hashes = map(np.concatenate, zip(*parts)) if parts else (none, none, none, none)
     _, first, same = np.unique(hashes, return_index=True, return_inverse=True)
-    spelled = _spell(raw, starts[first], ends[first])
+    starts, ends = starts[first], ends[first]
+    spelled, size = _spell(raw, starts, ends), piece_counts(ends - starts)
     fold = np.arange(n) % FOLDS
     counts = np.zeros((FOLDS, 2, len(first)), np.float32)
     np.add.at(counts, (fold[row], labels[row], same), 1)
+    far = np.flatnonzero(ends - starts >= DEPTH)
+    runs, tally = count_runs(raw, starts[far], ends[far], counts[:, :, far].reshape(2 * FOLDS, -1).T)
+    tally = tally.T.reshape(FOLDS, 2, -1)
     seen = np.zeros((n, 5))
     for k in range(FOLDS):
-        tree = grow(spelled, (counts.sum(axis=0) - counts[k]).T)
-        ratio = word_ratios(spelled, *tree)
+        trees = [make(s, (c.sum(axis=0) - c[k]).T) for make, s, c in ((grow, spelled, counts), (grow_runs, runs, tally))]
         own = fold[row] == k
-        seen[fold == k] = evidence(ratio[same[own]], row[own], n)[fold == k]
+        ratio = all_ratios(raw, starts, ends, *trees)
+        seen[fold == k] = evidence(*spread(ratio, size, same[own], row[own]), n)[fold == k]
     centre, scale = (seen.mean(axis=0), seen.std(axis=0) + 1e-6) if n else (np.zeros(5), np.ones(5))
     weights = _logistic((seen - centre) / scale, labels.astype(float))
     weights[-1] += log_odds
-    return Model(*grow(spelled, counts.sum(axis=0).T), weights, centre, scale)
+    return Model(*grow(spelled, counts.sum(axis=0).T), weights, centre, scale, grow_runs(runs, tally.sum(axis=0).T))
 
 
 def train(docs: DataFrame, labels: DataFrame, modulus: int = 4, held: int = 2, rows: int = SAMPLE_ROWS) -> Model:
@@ -219,8 +369,9 @@ def score_texts(model: Model, raw: np.ndarray, off: np.ndarray) -> np.ndarray:
         part, own = lower(raw[off[i] : off[j]]), off[i : j + 1] - off[i]
         starts, ends, row = _words(part, own)
         _, first, same = np.unique(segment_hashes(part, starts, ends), return_index=True, return_inverse=True)
-        ratio = word_ratios(_spell(part, starts[first], ends[first]), model.nodes, model.gain, model.miss)
-        x = (evidence(ratio[same], row, j - i) - model.centre) / model.scale
+        starts, ends = starts[first], ends[first]
+        ratio = all_ratios(part, starts, ends, (model.nodes, model.gain, model.miss), model.runs)
+        x = (evidence(*spread(ratio, piece_counts(ends - starts), same, row), j - i) - model.centre) / model.scale
         out.append(1 / (1 + np.exp(-np.clip(x @ model.weights[:-1] + model.weights[-1], -30, 30))))
     return np.concatenate(out) if out else np.zeros(0)
 
