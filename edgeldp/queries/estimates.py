@@ -220,13 +220,13 @@ def louvain_private(spark, d):
 @query("louvain_parallel")
 def louvain_parallel(spark, d):
     g = supplier(spark, d)
-    return community.detect(g.nodes, g.edges, g.degrees(), "d", kernel="parallel", rounds=4)
+    return community.detect(g.nodes, g.edges, g.degrees(), "d", kernel="parallel")
 
 
 @query("label_propagation")
 def label_propagation(spark, d):
     g = supplier(spark, d)
-    return community.detect(g.nodes, g.edges, g.degrees(), "d", kernel="propagation", rounds=4)
+    return community.detect(g.nodes, g.edges, g.degrees(), "d", kernel="propagation")
 
 
 @query("degree_centrality", s.with_(SUP) + "SELECT rank, d::DOUBLE AS centrality FROM deg")
