@@ -108,6 +108,27 @@ def w2b_alpha_mod(spark, d):
     return _union(rows)
 
 
+@query("w2_alpha_cc_optimal")
+def w2_alpha_cc_optimal(spark, d):
+    """Clustering error for the optimal shares, beside those of w2_alpha_cc."""
+    g = _kept(supplier(spark, d))
+    truth = cut(clustering.exact(g))
+    runs = [(eps, pipeline.collect(g, eps, allocation="optimal", prf=PRF)) for eps in EPS]
+    return _union([_error(truth, pipeline.estimate_clustering(r, kernel="wedges")).select(F.lit("optimal").alias("method"), F.lit(eps).alias("eps"), r6("mse")) for eps, r in runs])
+
+
+@query("w2b_alpha_mod_more")
+def w2b_alpha_mod_more(spark, d):
+    """Modularity for the shares that w2b_alpha_mod leaves out."""
+    g = _kept(supplier(spark, d))
+    rows = []
+    for alpha in (0.5, 0.7, "optimal"):
+        for eps in EPS:
+            r = pipeline.collect(g, eps, "modularity", alpha, PRF)
+            rows.append(modularity.total(pipeline.estimate_modularity(r, fifths(g))).select(F.lit(str(alpha)).alias("method"), F.lit(eps).alias("eps"), r6("q")))
+    return _union(rows)
+
+
 @query("w3_mod_re")
 def w3_mod_re(spark, d):
     """Relative error of the total modularity of the communities that the true graph has."""
@@ -147,8 +168,9 @@ def w4_partition(spark, d):
 def w5_sizes(spark, d):
     g = _kept(customer(spark, d))
     rows = [community.sizes(community.detect(g.nodes, g.edges, g.degrees(), "d")).withColumn("source", F.lit("truth"))]
-    r = pipeline.collect(g, 8.0, "modularity", prf=PRF)
-    rows.append(community.sizes(community.detect(r.nodes, r.edges, r.degrees, "d_star", r.plan.bits)).withColumn("source", F.lit("eps 8")))
+    for eps in (8, 1):
+        r = pipeline.collect(g, float(eps), "modularity", prf=PRF)
+        rows.append(community.sizes(community.detect(r.nodes, r.edges, r.degrees, "d_star", r.plan.bits)).withColumn("source", F.lit(f"eps {eps}")))
     return _union(rows)
 
 

@@ -43,3 +43,9 @@ def test_private_similarity_of_all_pairs(spark):
     few = run(spark, "struct_sim_private")
     few = [r for r in few if r["u"] < r["v"]]  # at ten nodes the sample also asks for the last one itself
     assert few and all(rows[r["u"], r["v"]] == r for r in few)
+
+
+def test_allocations_and_budgets_of_the_survey(spark):
+    assert {(r["method"], r["eps"]) for r in run(spark, "w2_alpha_cc_optimal")} == {("optimal", e) for e in (2.0, 4.0, 8.0)}
+    assert {(r["method"], r["eps"]) for r in run(spark, "w2b_alpha_mod_more")} == {(m, e) for m in ("0.5", "0.7", "optimal") for e in (2.0, 4.0, 8.0)}
+    assert {r["source"] for r in run(spark, "w5_sizes")} == {"truth", "eps 8", "eps 1"}
