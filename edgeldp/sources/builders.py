@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..graph import LdpGraph, build, densify
 from ..operators.perturb import owned_pairs
+from ..session import cut
 
 #: Documents that a line may occur in at most (longer lists are boilerplate), and the least length of a line.
 LINE_DOCS, LINE_CHARS = 50, 20
@@ -56,6 +57,25 @@ def document_overlap(spark: SparkSession, sf_dir: str) -> LdpGraph:
     return build(docs.select(F.col("doc_id").alias("node_id")), _pairs(lines.join(some, "line"), ["line"], "doc_id"))
 
 
+def line_graph(docs: DataFrame) -> LdpGraph:
+    """Documents (doc_id, text) that share any line of at least 20 characters, however many have it.
+
+    Documents with the same set of shared lines are one class, and lines meet by class.
+    """
+    lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).where(F.char_length("line") >= LINE_CHARS).select("doc_id", F.md5("line").alias("line")).distinct()
+    some = lines.groupBy("line").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("line")
+    classes = cut(lines.join(some, "line").groupBy("doc_id").agg(F.sort_array(F.collect_set("line")).alias("lines")).withColumn("class", F.md5(F.concat_ws(",", "lines"))))
+    meet = _pairs(classes.dropDuplicates(["class"]).select("class", F.explode("lines").alias("line")), ["line"], "class").distinct()
+    one = classes.select("class", "doc_id")
+    across = meet.join(one.toDF("a", "x"), "a").join(one.toDF("b", "y"), "b").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+    return build(docs.select(F.col("doc_id").alias("node_id")), across.union(_pairs(one, ["class"], "doc_id")))
+
+
+def document_overlap_all(spark: SparkSession, sf_dir: str) -> LdpGraph:
+    """As document_overlap, with lines that more than 50 documents have."""
+    return line_graph(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def part_copurchase(spark: SparkSession, sf_dir: str) -> LdpGraph:
     """Parts in the same order."""
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey")

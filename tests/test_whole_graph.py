@@ -49,3 +49,12 @@ def test_allocations_and_budgets_of_the_survey(spark):
     assert {(r["method"], r["eps"]) for r in run(spark, "w2_alpha_cc_optimal")} == {("optimal", e) for e in (2.0, 4.0, 8.0)}
     assert {(r["method"], r["eps"]) for r in run(spark, "w2b_alpha_mod_more")} == {(m, e) for m in ("0.5", "0.7", "optimal") for e in (2.0, 4.0, 8.0)}
     assert {r["source"] for r in run(spark, "w5_sizes")} == {"truth", "eps 8", "eps 1"}
+
+
+def test_frequent_lines_make_edges(spark):
+    from edgeldp.sources import builders
+
+    hot = "a line that very many documents have"
+    texts = [hot] * 51 + [hot + "\nanother line that two documents have", "x\nanother line that two documents have", "a line of its own that no other has"]
+    g = builders.line_graph(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"))
+    assert {r["node_id"]: r["d"] for r in g.nodes.join(g.degrees(), "rank").collect()} == {i: 51 for i in range(51)} | {51: 52, 52: 1, 53: 0}
