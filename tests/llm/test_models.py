@@ -13,44 +13,60 @@ from edgeldp.llm.arrays import buffers
 SF = "/root/testdata/sf0.01"
 
 
-def test_lm_against_plain_counts(spark):
+@pytest.mark.parametrize("order,fan,chunk_bytes", [(2, 2048, 6 << 20), (3, 3, 900)])
+def test_lm_against_plain_counts(spark, monkeypatch, order, fan, chunk_bytes):
+    monkeypatch.setattr(lm, "PACK", 4)
     rng = random.Random(1)
     vocabulary = [f"W{k}é" for k in range(60)]
     rows = [(i, " ".join(rng.choice(vocabulary[: rng.choice([5, 60])]) for _ in range(rng.randrange(0, 60))) + rng.choice(["", "\x0b ", "\x1c", "\n"]), 0) for i in range(400)]
     rows += [(None, "w1é", 0), (900, None, 0), (900, None, 0), (901, "\t", 0)]
-    got = sorted(map(tuple, lm.scores(spark.createDataFrame(rows, "doc_id long, text string, n_tokens int")).collect()), key=str)
+    got = sorted(map(tuple, lm.scores(spark.createDataFrame(rows, "doc_id long, text string, n_tokens int"), order=order, fan=fan, chunk_bytes=chunk_bytes).collect()), key=str)
     split = lambda t: (t or "").encode().lower().split() + [None]
     rem = lambda i: zlib.crc32(b"" if i is None else str(i).encode()) % 7
-    uni, bi, starts = Counter(), Counter(), 0
+    grams = lambda ws, k: [tuple((["<s>"] * order + ws)[order + i - k + 1 : order + i + 1]) for i in range(len(ws))]
+    seen, starts = Counter(), 0
     for i, t, _ in rows:
         if rem(i) != 2:
-            ws = split(t)
             starts += 1
-            uni.update(ws)
-            bi.update(zip(["<s>", *ws], ws))
-    total, v = sum(uni.values()), len(uni)
-    context = lambda h: starts if h == "<s>" else uni[h]
-    cells = []
-    for i, t, _ in rows:
-        if rem(i) == 3:
-            ws = split(t)
-            for h, w in zip(["<s>", *ws], ws):
-                c = context(h) - 1
-                two = (bi[h, w] - 1) / c if c > 0 else 0.0
-                cells.append((*(int(x) for x in (lm.context_bucket(np.array(c)), lm._levels(np.array(two)), lm._levels(np.array((uni[w] - 1) / (total - 1))))), 1))
-    weights = lm.mixture(np.array(cells), v)
+            for k in range(1, order + 1):
+                seen.update(grams(split(t), k))
+    total, v = sum(n for g, n in seen.items() if len(g) == 1), sum(len(g) == 1 for g in seen)
+
+    def context(g):
+        return total if len(g) == 1 else starts if g[-2] == "<s>" else seen[g[:-1]]
+
+    def ratio(g, less=0):
+        c = context(g) - less
+        return (seen[g] - less) / c if c > 0 else 0.0
+
+    bucket = lambda c: int(lm.context_bucket(np.array(max(c, 0))))
+    near = lambda p: float(lm.level_values(lm.levels(np.array(p))))
+    weights = []
+
+    def lower(gs, less, upto):
+        p = 1 / (v + 1)
+        for g, w in zip(gs[:upto], weights):
+            own = w[bucket(context(g) - less)]
+            p = own * ratio(g, less) + (1 - own) * p
+        return p
+
+    tuned = [list(z) for i, t, _ in rows if rem(i) == 3 for z in zip(*(grams(split(t), k) for k in range(1, order + 1)))]
+    ones = np.ones(len(tuned))
+    below = np.array([near(ratio(z[0], 1)) for z in tuned])
+    flat = lm.learn(np.ones(len(tuned), int), below, ones / (v + 1), ones)[1]
+    weights.append(np.full(lm.CONTEXTS, flat))
+    for k in range(1, order):
+        short = flat * below + (1 - flat) / (v + 1) if k == 1 else np.array([near(lower(z, 1, k)) for z in tuned])
+        weights.append(lm.learn(np.array([bucket(context(z[k]) - 1) for z in tuned]), np.array([near(ratio(z[k], 1)) for z in tuned]), short, ones))
     want = []
     for i, t, _ in rows:
         ws = split(t)
-        p = 0.0
-        for h, w in zip(["<s>", *ws], ws):
-            k = weights[int(lm.context_bucket(np.array(context(h))))]
-            p += math.log10(k[0] * bi[h, w] / max(context(h), 1) + k[1] * uni[w] / total + k[2] / (v + 1))
-        want.append((i, rem(i) == 2, len(ws), sum(uni[w] > 0 for w in ws), total, sum(math.log10((uni[w] + 1) / (total + v + 1)) for w in ws), p))
+        p = sum(math.log10(lower(z, 0, order)) for z in zip(*(grams(ws, k) for k in range(1, order + 1))))
+        want.append((i, rem(i) == 2, len(ws), sum(seen[w,] > 0 for w in ws), total, sum(math.log10((seen[w,] + 1) / (total + v + 1)) for w in ws), p))
     want.sort(key=str)
     assert [g[:5] for g in got] == [w[:5] for w in want]
     assert np.allclose([g[5:] for g in got], [w[5:] for w in want], rtol=1e-9)
-    assert lm.scores(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+    assert lm.scores(spark.createDataFrame([], "doc_id long, text string"), fan=fan).count() == 0
 
 
 def test_lm_beats_its_base_on_held_out_texts(spark):
