@@ -1,26 +1,25 @@
 """Toxicity by two class-conditional Kneser-Ney models of spelling.
 
-A word is a path through a tree of its first bytes.  For each class the
-probability of the next byte after a prefix is a discounted count plus a
-backoff mass times a distribution that both classes share (the pooled counts
-of the prefix, below them continuation counts after the last byte).  Where a
-class has no evidence both models fall back to the same shared counts, so rare
-expressions don't sway the comparison: the log-likelihood ratio of a byte is a
-number for each known node, and one for each node's unknown children, in which
-the shared part cancels.
-
-The tree holds the first DEPTH symbols of a word.  From there on, and in words
-of DEPTH bytes or more from the first byte that the tree doesn't know, a byte
-is scored by what follows the last bytes before it, up to CONTEXT of them: a
-second tree holds all such runs of long words, and the discounted shares of
-longer contexts are mixed with those of shorter ones as far as both classes have
-the context.  A text without blanks is one long word; it counts by pieces of
-PIECE symbols.
-
-A text's evidence is the difference of its two length-normalised
-log-likelihoods (per word) and the strongest words.  Its probability comes from
-a logistic fit to out-of-fold evidence.  Labels are learnt from a bounded
-sample; every whole text is scored.  Null and empty texts have no evidence and
+A text is a sequence of words, a word a sequence of bytes between a begin and an
+end mark.  A model gives the probability of a symbol after the CONTEXT symbols
+before it (or all of them back to the begin mark):
+
+    P(s | h, class) = max(n(h s, class) - D, 0) / n(h, class) + g(h, class) * S(s | h without its first symbol)
+
+h is the longest end of them that both classes have, so that a context that one
+class lacks doesn't sway the comparison.  S is one interpolated Kneser-Ney
+distribution that both classes share: at every shorter context it counts how
+many different symbols of the pooled texts come before a run, and backs off to
+the next shorter one, down to even shares; rare expressions fall back to it.
+Since the shared part cancels, the log-likelihood ratio of a symbol is a number
+for each known run, and one for each context's unknown symbols.
+
+The evidence of a run of words is the difference of its two length-normalised
+log-likelihoods, toxic less ordinary, per word (long words count by pieces of
+PIECE bytes).  A text's evidence is that of the whole text and, for each length
+in PASSAGES, that of its strongest passage of as many words.  One logistic unit,
+fitted to out-of-fold evidence, turns it into a probability.  Labels are learnt
+from a bounded sample; every byte of every text is scored.  Null and empty texts have no evidence and
 get the fit's base probability.
 """
 
@@ -34,18 +33,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .arrays import buffers, lower, mix, release, segment_hashes, steps
+from .arrays import buffers, lower, release, segment_hashes, steps
 from .samples import labelled, remainder
 
 #: Texts of each label and bytes of each text that the fit uses at most.
 SAMPLE_ROWS, SAMPLE_TEXT_BYTES = 1600, 12_000
-#: Symbols of a word that the first tree holds; Kneser-Ney discount; folds of the calibration; pooled count that a node needs.
-DEPTH, DISCOUNT, FOLDS, LEAST = 10, 0.75, 3, 2
-#: Bytes of context beyond the tree; symbols of a long word that count as one word of evidence.
-CONTEXT, PIECE = 5, 20
-#: Different runs that the fit counts at most before it drops those seen once; positions handled at once.
-RUNS, _SLAB = 1 << 20, 1 << 18
-_END, _PAD = 256, 257
+#: Symbols before one that its probability depends on (a key holds up to seven symbols of 9 bits); discount; folds of the calibration.
+CONTEXT, DISCOUNT, FOLDS = 4, 0.9, 3
+#: Words in a passage; bytes of a long word that count as one word.
+PASSAGES, PIECE = (1, 2, 4, 16), 20
+#: Different runs that the fit counts at most before it drops those seen once; symbols handled at once.
+RUNS, _SLAB = 1 << 21, 1 << 18
+_END, _BEGIN, _BITS = 257, 258, 9
 _BLOCK = 3 << 20
 
 _SOLID = np.zeros(256, bool)
@@ -56,17 +55,14 @@ _SOLID[np.r_[65:91, 97:123]] = True
 _BREAK = np.zeros(0x110000, bool)
 _BREAK[[c for c in range(0x80, 0x20000) if unicodedata.category(chr(c))[0] in "ZP" or unicodedata.category(chr(c)) == "Cc"]] = True
 _BREAK[[0x200B, 0x2060, 0xFEFF]] = True
-_STEP = np.uint64(0x9E3779B97F4A7C15)
 
 
 class Model(NamedTuple):
-    nodes: np.ndarray  # sorted hashes of prefixes
-    gain: np.ndarray  # log ratio of the node's own byte
-    miss: np.ndarray  # log ratio of a byte that isn't among its children
-    weights: np.ndarray
-    centre: np.ndarray
-    scale: np.ndarray
-    runs: tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]  # of the tree of runs: nodes, share and backoff mass by class, whether both classes have it
+    runs: np.ndarray  # sorted keys of contexts with a symbol
+    gain: np.ndarray  # log ratio of that symbol
+    contexts: np.ndarray  # sorted keys of contexts
+    miss: np.ndarray  # log ratio of all other symbols
+    unit: np.ndarray  # weights of the evidence, the last one the intercept
 
 
 def _solid(raw: np.ndarray) -> np.ndarray:
@@ -100,168 +96,87 @@ def _words(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np
     return starts, np.flatnonzero(stop) + 1, np.searchsorted(off, starts, "right") - 1
 
 
-def _spell(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """First DEPTH symbols of each word: bytes, the end mark if it fits, padding."""
-    at = starts[:, None] + np.arange(DEPTH)
-    out = raw[np.minimum(at, len(raw) - 1)].astype(np.int16) if len(raw) else np.zeros((0, DEPTH), np.int16)
-    out[at == ends[:, None]] = _END
-    out[at > ends[:, None]] = _PAD
-    return out
-
+def run_keys(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray):
+    """Slab by slab: the word of each symbol, its place in it and its key (the symbol in the last bits, its context before it).
 
-def _down(node: np.ndarray, symbol: np.ndarray) -> np.ndarray:
-    return mix(node ^ ((symbol.astype(np.uint64) + np.uint64(1)) * _STEP))
-
-
-def _tree(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Hash, parent, symbol, the symbol before and counts of the nodes of a tree of words; the root is the first."""
-    rows = np.flatnonzero(counts.sum(axis=1) > 0)
-    parent = np.zeros(len(rows), np.int64)
-    hashes, up, symbol, last, tally = [np.zeros(1, np.uint64)], [np.zeros(1, np.int64)], [np.full(1, _PAD)], [np.full(1, _END)], [counts[rows].sum(axis=0)[None].astype(float)]
-    first = 0
-    for k in range(spelled.shape[1]):
-        sym = spelled[rows, k].astype(np.int64)
-        on = sym != _PAD
-        rows, parent, sym = rows[on], parent[on], sym[on]
-        key, inverse = np.unique(parent * 258 + sym, return_inverse=True)
-        total = np.stack([np.bincount(inverse, counts[rows, c], len(key)) for c in (0, 1)], axis=1)
-        keep = total.sum(axis=1) >= LEAST
-        number = np.cumsum(keep) - 1
-        own_up, own_sym = key[keep] // 258, key[keep] % 258
-        begin = first + len(hashes[-1])
-        hashes.append(_down(hashes[-1][own_up - first], own_sym))
-        up.append(own_up)
-        last.append(symbol[-1][own_up - first] if k else np.full(len(own_up), _END))
-        symbol.append(own_sym)
-        tally.append(total[keep])
-        on = keep[inverse]
-        rows, parent = rows[on], begin + number[inverse[on]]
-        first = begin
-    return tuple(np.concatenate(x) for x in (hashes, up, symbol, last, tally))
-
-
-def grow_runs(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Nodes of runs, their shares of their parents and backoff masses by class, and whether both classes have them."""
-    hashes, up, _, _, n = _tree(spelled, counts)
-    real = np.arange(1, len(hashes))
-    kids, share = np.full(n.shape, 0.5), np.zeros(n.shape)
-    for c in (0, 1):
-        np.add.at(kids[:, c], up[real], n[real, c] > 0)
-    share[real] = np.maximum(n[real] - DISCOUNT, 0) / np.maximum(n[up[real]], 1)
-    mass = np.minimum(1, DISCOUNT * kids / np.maximum(n, 1))
-    order = np.argsort(hashes)
-    return hashes[order], share[order], mass[order], (n > 0).all(axis=1)[order]
-
-
-def grow(spelled: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Nodes, gains and misses from different words and their counts (one column for each class)."""
-    hashes, up, symbol, last, n = _tree(spelled, counts)
-    real = np.arange(1, len(hashes))
-    follow = np.zeros((258, 258))
-    np.add.at(follow, (last[real], symbol[real]), 1)  # in how many contexts a symbol follows another one
-    low = (follow + 0.1) / (follow.sum(axis=1, keepdims=True) + 25.7)
-    pooled = n.sum(axis=1)
-    kids = np.zeros((len(n), 3))
-    for c in (0, 1):
-        np.add.at(kids[:, c], up[real], n[real, c] > 0)
-    np.add.at(kids[:, 2], up[real], 1)
-    kids += 0.5  # some mass is always left for what was never seen
-    mass = np.where(n > 0, DISCOUNT * kids[:, :2] / np.maximum(n, 1), 1.0)
-    mass = np.minimum(mass, 1.0)
-    p_up = up[real]
-    shared = np.maximum(pooled[real] - DISCOUNT, 0) / pooled[p_up] + np.minimum(1, DISCOUNT * kids[p_up, 2] / pooled[p_up]) * low[last[real], symbol[real]]
-    gain = np.zeros(len(n))
-    each = np.maximum(n[real] - DISCOUNT, 0) / np.maximum(n[p_up], 1) + mass[p_up] * shared[:, None]
-    gain[real] = np.log(each[:, 1]) - np.log(each[:, 0])
-    miss = np.log(mass[:, 1]) - np.log(mass[:, 0])
-    order = np.argsort(hashes)
-    return hashes[order], gain[order], miss[order]
-
-
-def word_ratios(spelled: np.ndarray, nodes: np.ndarray, gain: np.ndarray, miss: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """log P(first symbols | toxic) - log P(first symbols | ordinary), and how many symbols that covers."""
-    out, reach = np.zeros(len(spelled)), np.zeros(len(spelled), np.int64)
-    rows = np.arange(len(spelled))
-    node = np.zeros(len(spelled), np.uint64)
-    at = np.full(len(spelled), np.searchsorted(nodes, np.uint64(0)))
-    for k in range(spelled.shape[1]):
-        sym = spelled[rows, k]
-        on = sym != _PAD
-        rows, node, at, sym = rows[on], node[on], at[on], sym[on]
-        reach[rows] = k + 1
-        node = _down(node, sym)
-        to = np.minimum(np.searchsorted(nodes, node), len(nodes) - 1)
-        hit = nodes[to] == node
-        out[rows[~hit]] += miss[at[~hit]]
-        rows, node, at = rows[hit], node[hit], to[hit]
-        out[rows] += gain[at]
-    return out, reach
-
-
-def _slabs(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray):
-    """The symbols of words laid end to end, slab by slab.
-
-    Yields the words and the places in them of a slab's symbols, the end marks
-    included, and a matrix of the CONTEXT + 1 symbols from each on, after
-    ``lead`` rows that come before the slab.
+    Words are laid end to end, each with its end mark.
     """
     stop = np.cumsum(ends - starts + 1)
     total = int(stop[-1]) if len(stop) else 0
     first = stop - (ends - starts + 1)
     for a in range(0, total, _SLAB):
-        lead = min(a, CONTEXT)
-        flat = np.arange(a - lead, min(a + _SLAB, total))
+        flat = np.arange(a, min(a + _SLAB, total))
         word = np.searchsorted(stop, flat, "right")
         place = flat - first[word]
-        at = (starts[word] + place)[:, None] + np.arange(CONTEXT + 1)
-        last = ends[word][:, None]
-        runs = raw[np.minimum(at, len(raw) - 1)].astype(np.int16)
-        runs[at == last] = _END
-        runs[at > last] = _PAD
-        yield word, place, runs, lead
+        at = starts[word] + place
+        key = np.where(at < ends[word], raw[np.minimum(at, len(raw) - 1)].astype(np.int64) + 1, _END)
+        for k in range(1, CONTEXT + 1):
+            on = place >= k
+            key[on] |= (raw[at[on] - k].astype(np.int64) + 1) << (_BITS * k)
+            edge = place == k - 1
+            key[edge] |= _BEGIN << (_BITS * k)
+        yield word, place, key
 
 
 def count_runs(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Runs of CONTEXT + 1 symbols of words and their counts, from the counts of the words (one row each).
+    """Keys of the runs of words and their counts, from the counts of the words (one row each).
 
     Where there are more than RUNS different ones, those seen once are dropped.
     """
     keys, tally = np.zeros(0, np.int64), np.zeros((0, counts.shape[1]), np.float32)
-    places = 9 * np.arange(CONTEXT, -1, -1)
-    for word, _, runs, lead in _slabs(raw, starts, ends):
-        packed = (runs[lead:].astype(np.int64) << places).sum(axis=1)
-        keys, inverse = np.unique(np.concatenate([keys, packed]), return_inverse=True)
-        weight = np.concatenate([tally, counts[word[lead:]]])
+    for word, _, own in run_keys(raw, starts, ends):
+        keys, inverse = np.unique(np.concatenate([keys, own]), return_inverse=True)
+        weight = np.concatenate([tally, counts[word]])
         tally = np.stack([np.bincount(inverse, weight[:, c], len(keys)) for c in range(weight.shape[1])], axis=1).astype(np.float32)
         if len(keys) > RUNS:
-            keep = tally.sum(axis=1) >= LEAST
+            keep = tally.sum(axis=1) > 1
             keys, tally = keys[keep], tally[keep]
-    return ((keys[:, None] >> places) & 511).astype(np.int16), tally
-
-
-def tail_ratios(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, reach: np.ndarray, runs: tuple, pieces: np.ndarray) -> np.ndarray:
-    """Sums for the pieces of words over the symbols from ``reach`` on; ``pieces`` is the first piece of each word, and their number at its end."""
-    nodes, share, mass, both = runs
-    out = np.zeros(pieces[-1])
-    root = np.searchsorted(nodes, np.uint64(0))
-    for word, place, spelled, lead in _slabs(raw, starts, ends):
-        p = np.full((len(word), 2), 1 / 257)
-        rows = np.arange(len(word))
-        node, at = np.zeros(len(word), np.uint64), np.full(len(word), root)
-        for k in range(CONTEXT + 1):
-            sym = spelled[rows, k]
-            on = (sym != _PAD) & (rows + k < len(word))
-            rows, node, at, sym = rows[on], node[on], at[on], sym[on]
-            node = _down(node, sym)
-            to = np.minimum(np.searchsorted(nodes, node), len(nodes) - 1)
-            hit = nodes[to] == node
-            use = both[at]
-            p[rows[use] + k] = np.where(hit, share[to].T, 0.0).T[use] + mass[at[use]] * p[rows[use] + k]
-            rows, node, at = rows[hit], node[hit], to[hit]
-        own = np.arange(len(word)) >= lead
-        own &= place >= reach[word]
-        out += np.bincount(pieces[word[own]] + np.minimum(place[own] // PIECE, pieces[word[own] + 1] - pieces[word[own]] - 1), np.log(p[own, 1] / p[own, 0]), len(out))
-    return out
+    return keys, tally
+
+
+def _find(sorted_keys: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the keys, and whether they are there."""
+    if not len(sorted_keys):
+        return np.zeros(len(keys), np.int64), np.zeros(len(keys), bool)
+    at = np.minimum(np.searchsorted(sorted_keys, keys), len(sorted_keys) - 1)
+    return at, sorted_keys[at] == keys
+
+
+def symbols_in(keys: np.ndarray) -> np.ndarray:
+    """How many symbols a key holds."""
+    return sum(((keys >> (_BITS * k)) > 0).astype(np.int64) for k in range(CONTEXT + 1))
+
+
+def grow(keys: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Runs, gains, contexts and misses of all lengths, from the longest runs and their counts (one column for each class)."""
+    some = counts.sum(axis=1) > 0
+    keys, counts = keys[some], counts[some].astype(float)
+    size = symbols_in(keys)
+    made, shared = [], None
+    for m in range(CONTEXT + 1):  # contexts of m symbols
+        long = size > m
+        runs, at = np.unique(keys[long] & ((1 << (_BITS * (m + 1))) - 1), return_inverse=True)
+        n = np.stack([np.bincount(at, counts[long, c], len(runs)) for c in (0, 1)], axis=1)
+        contexts, at = np.unique(runs >> _BITS, return_inverse=True)
+        total, kinds = (np.stack([np.bincount(at, x[:, c], len(contexts)) for c in (0, 1)], axis=1) for x in (n, n > 0))
+        tails, tail = np.unique(runs & ((1 << (_BITS * m)) - 1), return_inverse=True)
+        shared = _shared(tails, np.bincount(tail), shared, m)
+        both = (total > 0).all(axis=1)
+        mass = DISCOUNT * kinds / np.maximum(total, 1)
+        on = both[at]
+        p = np.maximum(n[on] - DISCOUNT, 0) / total[at[on]] + mass[at[on]] * shared[1][tail[on], None]
+        made.append((runs[on], np.log(p[:, 1] / p[:, 0]), contexts[both], np.log(mass[both, 1] / mass[both, 0])))
+    return tuple(np.concatenate(x) for x in zip(*made))  # longer keys are larger, so that all stay sorted
+
+
+def _shared(runs: np.ndarray, before: np.ndarray, shorter: tuple[np.ndarray, np.ndarray] | None, m: int) -> tuple[np.ndarray, np.ndarray]:
+    """Runs of m symbols and S of each: interpolated Kneser-Ney by ``before``, how many different symbols come before it."""
+    if shorter is None:
+        return runs, np.full(len(runs), 1 / 257)
+    _, at = np.unique(runs >> _BITS, return_inverse=True)
+    total, kinds = np.bincount(at, before), np.bincount(at)
+    place, _ = _find(shorter[0], runs & ((1 << (_BITS * (m - 1))) - 1))
+    return runs, np.maximum(before - DISCOUNT, 0) / total[at] + DISCOUNT * kinds[at] / total[at] * shorter[1][place]
 
 
 def piece_counts(lens: np.ndarray) -> np.ndarray:
@@ -269,18 +184,23 @@ def piece_counts(lens: np.ndarray) -> np.ndarray:
     return np.maximum(1, -(-lens // PIECE))
 
 
-def all_ratios(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, tree: tuple, runs: tuple) -> np.ndarray:
-    """Ratios of the pieces of words, word by word."""
-    ratio, reach = word_ratios(_spell(raw, starts, ends), *tree)
+def word_ratios(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, tables: tuple) -> np.ndarray:
+    """log P(word | toxic) - log P(word | ordinary) of the pieces of words, word by word."""
+    runs, gain, contexts, miss = tables
     size = piece_counts(ends - starts)
     first = np.cumsum(size) - size
     out = np.zeros(int(size.sum()))
-    out[first] = ratio
-    far = np.flatnonzero(ends - starts >= DEPTH)
-    if len(far):
-        own = np.concatenate([[0], np.cumsum(size[far])])
-        more = tail_ratios(raw, starts[far], ends[far], reach[far], runs, own)
-        out[np.repeat(first[far] - own[:-1], size[far]) + np.arange(own[-1])] += more
+    for word, place, keys in run_keys(raw, starts, ends):
+        value, rest = np.zeros(len(keys)), np.arange(len(keys))
+        for m in range(CONTEXT, -1, -1):
+            if not len(rest):
+                break
+            own = keys[rest] & ((1 << (_BITS * (m + 1))) - 1)
+            at, hit = _find(contexts, own >> _BITS)
+            to, known = _find(runs, own[hit])
+            value[rest[hit]] = np.where(known, gain[to], miss[at[hit]])
+            rest = rest[~hit]
+        out += np.bincount(first[word] + np.minimum(place // PIECE, size[word] - 1), value, len(out))
     return out
 
 
@@ -292,34 +212,32 @@ def spread(ratio: np.ndarray, size: np.ndarray, same: np.ndarray, row: np.ndarra
 
 
 def evidence(ratio: np.ndarray, row: np.ndarray, n: int) -> np.ndarray:
-    """Per text: mean ratio of its words, the two strongest ones, and the share and log count of strong ones."""
-    words = np.bincount(row, minlength=n)
-    some = np.maximum(words, 1)
-    out = np.zeros((n, 5))
-    out[:, 0] = np.bincount(row, ratio, n) / some
-    strong = np.bincount(row, ratio > 3.0, n)
-    out[:, 3], out[:, 4] = strong / some, np.log1p(strong)
-    if len(row):
-        first = np.cumsum(words) - words
-        full = np.flatnonzero(words)
-        top = np.maximum.reduceat(ratio, first[full])
-        out[full, 1] = top
-        rest = ratio.copy()
-        hit = np.flatnonzero(rest == np.repeat(top, words[full]))
-        rest[hit[np.unique(row[hit], return_index=True)[1]]] = -20.0
-        out[full, 2] = np.maximum(np.maximum.reduceat(rest, first[full]), 0)
+    """Per text and passage length: the largest difference of length-normalised log-likelihoods among its passages; last that of the whole text."""
+    many = np.bincount(row, minlength=n)
+    begin, full = np.cumsum(many) - many, np.flatnonzero(many)
+    total = np.concatenate([[0.0], np.cumsum(ratio)])
+    out = np.zeros((n, len(PASSAGES) + 1))
+    out[full, -1] = (total[(begin + many)[full]] - total[begin[full]]) / many[full]
+    for k, length in enumerate(PASSAGES):
+        hop = max(1, length // 2)
+        passages = 1 + np.maximum(0, -(-(many[full] - length) // hop))
+        text = np.repeat(full, passages)
+        first = np.cumsum(passages) - passages
+        b = np.minimum(begin[text] + (np.arange(len(text)) - np.repeat(first, passages)) * hop + length, (begin + many)[text])
+        a = np.maximum(b - length, begin[text])  # the last passage is as long as the others
+        if len(full):
+            out[full, k] = np.maximum.reduceat((total[b] - total[a]) / length, first)
     return out
 
 
-def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0) -> np.ndarray:
+def _logistic(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     """Weights, the last one the intercept, by Newton's method."""
     x = np.hstack([x, np.ones((len(x), 1))])
-    w = np.zeros(x.shape[1])
-    penalty = ridge * np.eye(x.shape[1])
-    penalty[-1, -1] = 1e-3
-    for _ in range(30):
+    w, penalty = np.zeros(x.shape[1]), np.diag([*[0.1] * (x.shape[1] - 1), 1e-3])
+    for _ in range(60):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        w -= np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + penalty, x.T @ (p - y) + penalty @ w)
+        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + penalty, x.T @ (p - y) + penalty @ w)
+        w -= step / max(1.0, float(np.abs(step).max()))
     return w
 
 
@@ -337,23 +255,20 @@ def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray, log_odds: float =
     starts, ends, row, hashes = map(np.concatenate, zip(*parts)) if parts else (none, none, none, none)
     _, first, same = np.unique(hashes, return_index=True, return_inverse=True)
     starts, ends = starts[first], ends[first]
-    spelled, size = _spell(raw, starts, ends), piece_counts(ends - starts)
-    fold = np.arange(n) % FOLDS
-    counts = np.zeros((FOLDS, 2, len(first)), np.float32)
-    np.add.at(counts, (fold[row], labels[row], same), 1)
-    far = np.flatnonzero(ends - starts >= DEPTH)
-    runs, tally = count_runs(raw, starts[far], ends[far], counts[:, :, far].reshape(2 * FOLDS, -1).T)
-    tally = tally.T.reshape(FOLDS, 2, -1)
-    seen = np.zeros((n, 5))
+    size, fold = piece_counts(ends - starts), np.arange(n) % FOLDS
+    counts = np.zeros((2 * FOLDS, len(first)), np.float32)
+    once = np.unique(row * np.int64(max(1, len(first))) + same)  # a word counts once for a text
+    np.add.at(counts, ((2 * fold + labels)[once // max(1, len(first))], once % max(1, len(first))), 1)
+    keys, tally = count_runs(raw, starts, ends, counts.T)
+    tally = tally.reshape(len(keys), FOLDS, 2)
+    seen = np.zeros((n, len(PASSAGES) + 1))
     for k in range(FOLDS):
-        trees = [make(s, (c.sum(axis=0) - c[k]).T) for make, s, c in ((grow, spelled, counts), (grow_runs, runs, tally))]
         own = fold[row] == k
-        ratio = all_ratios(raw, starts, ends, *trees)
+        ratio = word_ratios(raw, starts, ends, grow(keys, tally.sum(axis=1) - tally[:, k]))
         seen[fold == k] = evidence(*spread(ratio, size, same[own], row[own]), n)[fold == k]
-    centre, scale = (seen.mean(axis=0), seen.std(axis=0) + 1e-6) if n else (np.zeros(5), np.ones(5))
-    weights = _logistic((seen - centre) / scale, labels.astype(float))
-    weights[-1] += log_odds
-    return Model(*grow(spelled, counts.sum(axis=0).T), weights, centre, scale, grow_runs(runs, tally.sum(axis=0).T))
+    unit = _logistic(seen, labels.astype(float))
+    unit[-1] += log_odds
+    return Model(*grow(keys, tally.sum(axis=1)), unit)
 
 
 def train(docs: DataFrame, labels: DataFrame, modulus: int = 4, held: int = 2, rows: int = SAMPLE_ROWS) -> Model:
@@ -370,9 +285,8 @@ def score_texts(model: Model, raw: np.ndarray, off: np.ndarray) -> np.ndarray:
         starts, ends, row = _words(part, own)
         _, first, same = np.unique(segment_hashes(part, starts, ends), return_index=True, return_inverse=True)
         starts, ends = starts[first], ends[first]
-        ratio = all_ratios(part, starts, ends, (model.nodes, model.gain, model.miss), model.runs)
-        x = (evidence(*spread(ratio, piece_counts(ends - starts), same, row), j - i) - model.centre) / model.scale
-        out.append(1 / (1 + np.exp(-np.clip(x @ model.weights[:-1] + model.weights[-1], -30, 30))))
+        x = evidence(*spread(word_ratios(part, starts, ends, model[:4]), piece_counts(ends - starts), same, row), j - i)
+        out.append(1 / (1 + np.exp(-np.clip(x @ model.unit[:-1] + model.unit[-1], -30, 30))))
     return np.concatenate(out) if out else np.zeros(0)
 
 
