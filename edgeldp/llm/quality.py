@@ -2,15 +2,16 @@
 
 Bytes are embedded; learned filters of 12 bytes slide over the text in steps of
 4; each filter's largest response is taken in chunks of 512 bytes that overlap
-by 64 and together cover the whole text.  A text's vector is the mean and the
-largest of its chunks' responses, and one logistic unit turns it into one
-probability.  One more input plane, computed from the bytes alone, tells how
-often the last 8 bytes came before at a distance of 3 to 32 bytes, which a
-filter over single bytes can't see.
-
-All weights (embedding, filters, output) are learned by Adam on a bounded
-sample of labelled rows; every whole text is scored.  Texts are padded with
-zero bytes, so null and empty texts have a defined score.
+by 64 and together cover the whole text.  A hidden layer reads the largest
+responses of one chunk and the chunk's length, so that it can also tell a chunk of few different words
+(where filters that some part of any prose excites stay low).  A text's vector is
+the mean and the largest of its chunks' hidden units, and one logistic unit
+turns it into one probability.
+
+All weights (embedding, filters, hidden layer, output) are learned by Adam on a
+bounded sample of labelled rows; every whole text is scored, each by its own
+bytes alone.  Texts are padded with zero bytes, so null and empty texts have a
+defined score.
 """
 
 from __future__ import annotations
@@ -27,70 +28,65 @@ from .samples import labelled, remainder
 
 #: Texts of each label and bytes of each text that the fit uses at most.
 SAMPLE_ROWS, SAMPLE_TEXT_BYTES = 700, 8_000
-EMBED, FILTERS, STRIDE, TAPS = 4, 16, 4, 3
+EMBED, FILTERS, HIDDEN, STRIDE, TAPS = 8, 32, 16, 4, 3
 #: Steps of STRIDE bytes in a chunk, and from one chunk to the next.
 CHUNK, HOP = 128, 112
-LAGS = range(3, 33)
-EPOCHS, BATCH, RATE, DECAY = 10, 32, 0.01, 1e-4
-_BLOCK = 2 << 20
+EPOCHS, BATCH, RATE, DECAY = 20, 32, 0.006, 1e-4
+_BLOCK = 1 << 20
 
 
 class Network(NamedTuple):
     embed: np.ndarray  # 256 x EMBED
-    filters: np.ndarray  # TAPS x (STRIDE * EMBED + 1) x FILTERS
+    filters: np.ndarray  # TAPS x (STRIDE * EMBED) x FILTERS
     bias: np.ndarray  # FILTERS
-    out: np.ndarray  # 2 * FILTERS + 1, the last one the intercept
+    hidden: np.ndarray  # (FILTERS + 2) x HIDDEN, the last rows for the chunk's length and the intercepts
+    out: np.ndarray  # 2 * HIDDEN + 1, the last one the intercept
 
 
 class Layout(NamedTuple):
-    """Padded bytes of some texts in rows of STRIDE, the repeat plane, and the chunks."""
+    """Padded bytes of some texts in rows of STRIDE, and the chunks."""
 
     data: np.ndarray
-    repeat: np.ndarray
     begin: np.ndarray
     end: np.ndarray
     text: np.ndarray
 
 
 def lay_out(raw: np.ndarray, off: np.ndarray) -> Layout:
+    """Each text is followed by TAPS - 1 rows of zeros, so that no filter sees two texts."""
     size = np.diff(off)
     rows = np.maximum(-(-size // STRIDE), 1)
     first = np.concatenate([[0], np.cumsum(rows + TAPS - 1)])
-    buf = np.zeros((first[-1] + 1) * STRIDE + 40, np.uint8)
-    shift = np.repeat(first[:-1] * STRIDE - off[:-1], size)
-    buf[np.arange(len(raw)) + shift] = raw
-    n = first[-1] + 1
+    buf = np.zeros(first[-1] * STRIDE, np.uint8)
+    buf[np.arange(len(raw)) + np.repeat(first[:-1] * STRIDE - off[:-1], size)] = raw
     chunks = np.maximum(-(-(rows - (CHUNK - HOP)) // HOP), 1)
     text = np.repeat(np.arange(len(rows)), chunks)
     nth = np.arange(len(text)) - np.repeat(np.cumsum(chunks) - chunks, chunks)
     begin = first[text] + nth * HOP
     end = np.minimum(begin + CHUNK, first[text] + rows[text])
-    grams = np.ndarray((len(buf) - 8,), "<u8", buf.data, strides=(1,))
-    at = np.arange(n) * STRIDE
-    now, repeat = grams[at], np.zeros(n, bool)
-    for lag in LAGS:
-        repeat[9:] |= now[9:] == grams[at[9:] - lag]
-    repeat &= now != 0
-    return Layout(buf[: n * STRIDE].reshape(n, STRIDE), repeat, begin, end, text)
+    return Layout(buf.reshape(-1, STRIDE), begin, end, text)
 
 
-def _rows(net: Network, lay: Layout) -> np.ndarray:
+def _respond(net: Network, lay: Layout) -> tuple[np.ndarray, np.ndarray]:
     x = net.embed[lay.data].reshape(len(lay.data), -1)
-    return np.hstack([x, lay.repeat[:, None].astype(np.float32)])
-
-
-def _respond(net: Network, x: np.ndarray) -> np.ndarray:
     out = x @ net.filters[0]
     for k in range(1, TAPS):
         out[:-k] += x[k:] @ net.filters[k]
-    return out
+    return x, out
+
+
+def _hidden(net: Network, peak: np.ndarray, lay: Layout) -> tuple[np.ndarray, np.ndarray]:
+    """Inputs of the hidden layer and its sums: peaks, the share of a whole chunk on a log scale, one."""
+    share = np.log2((lay.end - lay.begin) / CHUNK)[:, None]
+    inputs = np.hstack([peak, share.astype(peak.dtype), np.ones((len(peak), 1), peak.dtype)])
+    return inputs, inputs @ net.hidden
 
 
-def _pool(peak: np.ndarray, lay: Layout, n: int) -> np.ndarray:
-    """Mean and largest response of each text's chunks."""
+def _pool(hidden: np.ndarray, lay: Layout, n: int) -> np.ndarray:
+    """Mean and largest of each text's hidden units."""
     many = np.bincount(lay.text, minlength=n)
     first = np.cumsum(many) - many
-    return np.hstack([np.add.reduceat(peak, first) / many[:, None], np.maximum.reduceat(peak, first)])
+    return np.hstack([np.add.reduceat(hidden, first) / many[:, None], np.maximum.reduceat(hidden, first)])
 
 
 def forward(net: Network, raw: np.ndarray, off: np.ndarray) -> np.ndarray:
@@ -99,10 +95,10 @@ def forward(net: Network, raw: np.ndarray, off: np.ndarray) -> np.ndarray:
     if not n:
         return np.zeros(0)
     lay = lay_out(raw, off)
-    out = _respond(net, _rows(net, lay))
+    _, out = _respond(net, lay)
     edges = np.stack([lay.begin, lay.end], axis=1).ravel()
     peak = np.maximum(np.maximum.reduceat(out, edges, axis=0)[::2] + net.bias, 0)
-    z = _pool(peak, lay, n) @ net.out[:-1] + net.out[-1]
+    z = _pool(np.maximum(_hidden(net, peak, lay)[1], 0), lay, n) @ net.out[:-1] + net.out[-1]
     return 1 / (1 + np.exp(-np.clip(z.astype(np.float64), -30, 30)))
 
 
@@ -110,44 +106,47 @@ def _gradients(net: Network, raw: np.ndarray, off: np.ndarray, y: np.ndarray, we
     """Gradients of the weighted log loss; only the windows with the largest responses carry any."""
     n = len(y)
     lay = lay_out(raw, off)
-    x = _rows(net, lay)
-    out = _respond(net, x)
+    x, out = _respond(net, lay)
     at = np.stack([b + out[b:e].argmax(axis=0) for b, e in zip(lay.begin.tolist(), lay.end.tolist())])
     raw_peak = np.take_along_axis(out, at, 0) + net.bias
     peak = np.maximum(raw_peak, 0)
-    pooled = _pool(peak, lay, n)
+    inputs, raw_hidden = _hidden(net, peak, lay)
+    hidden = np.maximum(raw_hidden, 0)
+    pooled = _pool(hidden, lay, n)
     z = pooled @ net.out[:-1] + net.out[-1]
     dz = (1 / (1 + np.exp(-np.clip(z, -30, 30))) - y) * weight / n
     d_out = np.append(pooled.T @ dz, dz.sum())
     many = np.bincount(lay.text, minlength=n)
-    d_mean = dz[:, None] * net.out[:FILTERS]
-    d_peak = (d_mean / many[:, None])[lay.text]
-    top = pooled[:, FILTERS:][lay.text]
-    is_top = (peak == top) & (top > 0)
+    top = pooled[:, HIDDEN:][lay.text]
+    is_top = (hidden == top) & (top > 0)
     share = is_top / np.maximum(np.add.reduceat(is_top, np.cumsum(many) - many, axis=0), 1)[lay.text]
-    d_peak += (dz[:, None] * net.out[FILTERS:-1])[lay.text] * share
+    d_hidden = (dz[:, None] * net.out[:HIDDEN] / many[:, None])[lay.text] + (dz[:, None] * net.out[HIDDEN:-1])[lay.text] * share
+    d_hidden[raw_hidden <= 0] = 0
+    d_layer = inputs.T @ d_hidden
+    d_peak = d_hidden @ net.hidden[:FILTERS].T
     d_peak[raw_peak <= 0] = 0
-    d_bias = d_peak.sum(axis=0)
     d_filters, d_embed = np.zeros_like(net.filters), np.zeros_like(net.embed)
-    width = STRIDE * EMBED
     for k in range(TAPS):
-        rows = np.minimum(at + k, len(x) - 1)
+        rows = at + k
         d_filters[k] = np.einsum("cf,cfw->wf", d_peak, x[rows])
-        d_x = d_peak[:, :, None] * net.filters[k].T[None, :, :width]
+        d_x = d_peak[:, :, None] * net.filters[k].T[None]
         for s in range(STRIDE):
             byte = lay.data[rows, s].ravel()
             for e in range(EMBED):
                 d_embed[:, e] += np.bincount(byte, d_x[:, :, s * EMBED + e].ravel(), 256)
-    return [d_embed, d_filters, d_bias, d_out]
+    return [d_embed, d_filters, d_peak.sum(axis=0), d_layer, d_out]
 
 
 def _start(rng: np.random.Generator) -> Network:
-    """Random weights; the embedding begins with what kind of byte it is."""
+    """Random weights; the first numbers of the embedding begin with what kind of byte it is."""
     b = np.arange(256)
     kinds = [(b >= 65) & (b <= 90), (b >= 97) & (b <= 122) | (b >= 128), (b > 32) & (b < 65) | (b > 90) & (b < 97) | (b > 122) & (b < 127), b <= 32]
-    embed = np.stack(kinds, axis=1).astype(np.float32) + 0.1 * rng.normal(size=(256, EMBED)).astype(np.float32)
-    filters = rng.normal(size=(TAPS, STRIDE * EMBED + 1, FILTERS)).astype(np.float32) / np.sqrt(TAPS * STRIDE * EMBED / 4)
-    return Network(embed, filters.astype(np.float32), np.zeros(FILTERS, np.float32), np.append(0.1 * rng.normal(size=2 * FILTERS), 0.0).astype(np.float32))
+    embed = rng.normal(size=(256, EMBED)) * np.repeat([0.1, 0.5], [len(kinds), EMBED - len(kinds)])
+    embed[:, : len(kinds)] += np.stack(kinds, axis=1)
+    filters = rng.normal(size=(TAPS, STRIDE * EMBED, FILTERS)) / np.sqrt(TAPS * STRIDE * EMBED / 4)
+    hidden = np.vstack([rng.normal(size=(FILTERS, HIDDEN)) / np.sqrt(FILTERS), np.zeros((2, HIDDEN))])
+    out = np.append(0.1 * rng.normal(size=2 * HIDDEN), 0.0)
+    return Network(*(a.astype(np.float32) for a in (embed, filters, np.zeros(FILTERS), hidden, out)))
 
 
 def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray, epochs: int = EPOCHS, seed: int = 7) -> Network:
@@ -156,8 +155,8 @@ def fit(raw: np.ndarray, off: np.ndarray, labels: np.ndarray, epochs: int = EPOC
     net, n = list(_start(rng)), len(labels)
     if not n or labels.min() == labels.max():
         share = (labels.sum() + 1) / (n + 2)
-        net[3][:] = 0
-        net[3][-1] = np.log(share / (1 - share))
+        net[-1][:] = 0
+        net[-1][-1] = np.log(share / (1 - share))
         return Network(*net)
     weight = np.where(labels == 1, n / (2 * labels.sum()), n / (2 * (n - labels.sum()))).astype(np.float32)
     first, second, turn = [np.zeros_like(a) for a in net], [np.zeros_like(a) for a in net], 0
@@ -184,7 +183,7 @@ def train(docs: DataFrame, labels: DataFrame, modulus: int = 3, held: int = 1, r
 
 
 def _with_scores(docs: DataFrame, net: Network, cut_at: float) -> DataFrame:
-    """The rows with score and predicted; the network has a few thousand weights."""
+    """The rows with score and predicted; the network has some thousand weights."""
 
     def run(batches):
         for batch in batches:
