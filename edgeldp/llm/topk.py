@@ -3,17 +3,25 @@
 Rows are dealt to shards by a hash of their id, each shard becomes one packed
 ball tree (median splits, so equal vectors split evenly).  Query vectors travel
 in packs to every shard.  A pack first meets one probe shard; the k-th scores
-found there go along to all others as lower bounds.  In a shard, leaves are
-visited in order of their upper bound centre.q + radius*|q|, and a query stops
-as soon as no bound reaches its current k-th score.
-
-Vectors that are null or hold null or non-finite components take no part, nor
-do rows without an id.  Vectors of different lengths do not meet.  Repeated ids
-are candidates of their own; only the query's own row is left out.
+found there go along to all others as lower bounds, and a task that meets more
+shards hands on what it has found.  In a shard each query opens the node of the
+largest upper bound centre.q + radius*|q| that it knows, inner nodes giving the
+bounds of their two children, until no bound reaches its current k-th score.
+
+Scores are whole numbers, in floating point where it is exact, else in 64-bit
+or Python's integers; a score beyond the range of a long counts as the nearest
+long.
+
+Vectors that are null or hold null or non-finite components (before or after
+scaling) take no part, nor do rows without an id.  Vectors of different lengths
+do not meet.  Repeated ids are candidates of their own; only the query's own row
+is left out.
 """
 
 from __future__ import annotations
 
+from typing import NamedTuple
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
@@ -28,94 +36,137 @@ SHARD_ROWS, LEAF_ROWS, PACK_SHARDS = 4096, 96, 8
 LEAST_SHARDS = 16
 
 
-def build_tree(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Order of the rows, leaf bounds into it, leaf centres and radii."""
-    order, bounds, todo = np.arange(len(x)), [], [(0, len(x))]
-    while todo:
-        a, b = todo.pop()
-        if b - a <= LEAF_ROWS:
-            bounds.append((a, b))
-            continue
-        own = x[order[a:b]]
-        far = own[np.argmax(((own - own.mean(axis=0)) ** 2).sum(axis=1))]
-        other = own[np.argmax(((own - far) ** 2).sum(axis=1))]
-        mid = (b - a) // 2
-        order[a:b] = order[a:b][np.argpartition(own @ (other - far), mid)]
-        todo += [(a, a + mid), (a + mid, b)]
-    bounds.sort()
-    centres = np.array([x[order[a:b]].mean(axis=0) for a, b in bounds])
-    radii = np.array([np.sqrt(((x[order[a:b]] - c) ** 2).sum(axis=1).max()) for (a, b), c in zip(bounds, centres)])
-    return order, np.array(bounds, np.int64), centres, radii
-
-
-def search(x: np.ndarray, ids: np.ndarray, bounds: np.ndarray, centres: np.ndarray, radii: np.ndarray, q: np.ndarray, least: np.ndarray, own: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(query, id, score) of each query's k best rows with score >= least, ties to smaller ids.
-
-    ``own`` is the place in x that a query may not return, or -1.
+class Tree(NamedTuple):
+    """Nodes with the ranges of their rows, centres, radii and first child (-1: a leaf; the other child follows it); the root is the first."""
+
+    bounds: np.ndarray
+    child: np.ndarray
+    centres: np.ndarray
+    radii: np.ndarray
+
+
+def build_tree(x: np.ndarray) -> tuple[np.ndarray, Tree]:
+    """Order of the rows, and the tree over them."""
+    order, bounds, child, centres, radii = np.arange(len(x)), [(0, len(x))], [], [], []
+    node = 0
+    with np.errstate(over="ignore", invalid="ignore"):
+        while node < len(bounds):
+            a, b = bounds[node]
+            own = x[order[a:b]]
+            centre = own.mean(axis=0)
+            away = ((own - centre) ** 2).sum(axis=1)
+            centres.append(centre)
+            radii.append(np.sqrt(away.max()))
+            child.append(-1)
+            if b - a > LEAF_ROWS:
+                far = own[np.argmax(away)]
+                other = own[np.argmax(((own - far) ** 2).sum(axis=1))]
+                mid = (b - a) // 2
+                order[a:b] = order[a:b][np.argpartition(own @ (other - far), mid)]
+                child[node] = len(bounds)
+                bounds += [(a, a + mid), (a + mid, b)]
+            node += 1
+    return order, Tree(np.array(bounds, np.int64), np.array(child, np.int64), np.array(centres), np.array(radii))
+
+
+#: Stands for no score; scores are larger.
+NONE = np.iinfo(np.int64).min
+
+
+def _exact(x: np.ndarray, q: np.ndarray) -> type:
+    """The number type in which all inner products of the two are exact."""
+    most = float(np.abs(x).max(initial=0)) * float(np.abs(q).max(initial=0)) * x.shape[1]
+    return np.float64 if most < 2.0**53 else np.int64 if most < 2.0**62 else object
+
+
+def _products(q: np.ndarray, x: np.ndarray) -> np.ndarray:
+    kind = _exact(x, q)
+    if kind is object:
+        queries, rows = ([[int(c) for c in r] for r in m] for m in (q, x))
+        whole = [[min(max(sum(a * b for a, b in zip(r, w)), NONE + 1), -(NONE + 1)) for w in rows] for r in queries]
+        return np.array(whole, np.int64).reshape(len(q), len(x))
+    return (q.astype(kind) @ x.astype(kind).T).astype(np.int64)
+
+
+def search(x: np.ndarray, ids: np.ndarray, tree: Tree, q: np.ndarray, least: np.ndarray, own: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, int]:
+    """(query, id, score) of each query's k best rows with score >= least, ties to smaller ids; and the number of rows looked at.
+
+    ``own`` is the place in x that a query may not return, or -1; ``least`` is NONE where nothing is known.
     """
-    exact = np.abs(x).max(initial=0) * np.abs(q).max(initial=0) * x.shape[1] < 2.0**53
-    norms = np.sqrt((q**2).sum(axis=1))
-    upper = q @ centres.T + norms[:, None] * radii
-    upper += 1e-6 * np.abs(upper) + 1e-3
-    order = np.argsort(-upper, axis=1, kind="stable")
-    least = least.copy()
-    best_s, best_i = np.full((len(q), k), -np.inf), np.full((len(q), k), np.iinfo(np.int64).max)
+    with np.errstate(over="ignore", invalid="ignore"):
+        norms = np.sqrt((q**2).sum(axis=1))
+
+    def upper(rows: np.ndarray, nodes: slice) -> np.ndarray:
+        with np.errstate(over="ignore", invalid="ignore"):
+            u = q[rows] @ tree.centres[nodes].T + norms[rows, None] * tree.radii[nodes]
+            u += 1e-6 * np.abs(u) + 1e-9 * norms[rows, None] * np.sqrt((tree.centres[nodes] ** 2).sum(axis=1)) + 1e-3
+        return np.where(np.isnan(u), np.inf, np.maximum(u, float(NONE)))
+
+    known = np.full((len(q), len(tree.child)), -np.inf)
+    known[:, :1] = upper(np.arange(len(q)), slice(0, 1))
+    floor, looked = np.where(least == NONE, -np.inf, least.astype(np.float64)), 0
+    best_s, best_i = np.full((len(q), k), NONE), np.full((len(q), k), np.iinfo(np.int64).max)
     live = np.arange(len(q))
-    for turn in range(len(bounds)):
-        leaf = order[live, turn]
-        on = upper[live, leaf] >= least[live]
-        live, leaf = live[on], leaf[on]
-        if not len(live):
-            break
-        by = np.argsort(leaf, kind="stable")
-        edges = np.flatnonzero(np.diff(leaf[by], prepend=-1, append=-2))
+    while len(live):
+        node = known[live].argmax(axis=1)
+        bound = known[live, node]
+        on = (bound > -np.inf) & (bound >= floor[live])
+        live, node = live[on], node[on]
+        known[live, node] = -np.inf
+        by = np.argsort(node, kind="stable")
+        edges = np.flatnonzero(np.diff(node[by], prepend=-1, append=-2)) if len(by) else []
         for e, f in zip(edges, edges[1:]):
-            rows = live[by[e:f]]
-            a, b = bounds[leaf[by[e]]]
-            if exact:
-                s = q[rows] @ x[a:b].T
-            else:
-                s = (q[rows].astype(np.int64) @ x[a:b].T.astype(np.int64)).astype(np.float64)
+            rows, at = live[by[e:f]], int(node[by[e]])
+            if (first := int(tree.child[at])) >= 0:
+                known[rows, first : first + 2] = upper(rows, slice(first, first + 2))
+                continue
+            a, b = tree.bounds[at]
+            s = _products(q[rows], x[a:b])
+            looked += s.size
+            i = np.broadcast_to(ids[a:b], s.shape).copy()
             inside = (own[rows] >= a) & (own[rows] < b)
-            s[np.flatnonzero(inside), own[rows][inside] - a] = -np.inf
-            s = np.concatenate([best_s[rows], s], axis=1)
-            i = np.concatenate([best_i[rows], np.broadcast_to(ids[a:b], (len(rows), b - a))], axis=1)
-            pick = np.lexsort((i, -s), axis=1)[:, :k]
+            at = np.flatnonzero(inside), own[rows][inside] - a
+            s[at], i[at] = NONE, np.iinfo(np.int64).max
+            s, i = np.concatenate([best_s[rows], s], axis=1), np.concatenate([best_i[rows], i], axis=1)
+            pick = np.lexsort((i, -np.maximum(s, NONE + 1), s == NONE), axis=1)[:, :k]
             best_s[rows], best_i[rows] = np.take_along_axis(s, pick, 1), np.take_along_axis(i, pick, 1)
-            least[rows] = np.maximum(least[rows], best_s[rows, -1])
-    found = (best_s > -np.inf) & (best_s >= least[:, None])
-    n, j = np.nonzero(found)
-    return n, best_i[n, j], best_s[n, j].astype(np.int64)
+            last = best_s[rows, -1]
+            floor[rows] = np.maximum(floor[rows], np.where(last == NONE, -np.inf, last))
+    n, j = np.nonzero((best_s != NONE) & (best_s >= least[:, None]))
+    return n, best_i[n, j], best_s[n, j], looked
 
 
-_INDEX = "dim int, shard int, ids binary, x binary, bounds binary, centres binary, radii binary, queries binary"
+_INDEX = "dim int, shard int, ids binary, x binary, bounds binary, child binary, centres binary, radii binary, queries binary"
 
 
 def index(vectors: DataFrame, every: int, id_col: str = "vec_id", vector_col: str = "embedding") -> tuple[DataFrame, int]:
     """One packed ball tree per (dim, shard), and the number of shards; ``queries`` holds the places of the ids divisible by ``every``."""
     x = F.col("v")
     rows = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).cast("array<double>").alias("v"))
-    rows = rows.where(F.col("id").isNotNull() & x.isNotNull() & ~F.exists(x, lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf"))))
+    rows = rows.where(F.col("id").isNotNull() & x.isNotNull() & ~F.exists(x, lambda c: c.isNull() | F.isnan(c) | (F.abs(c * F.lit(float(SCALE))) == float("inf"))))
     shards = max(LEAST_SHARDS, -(-rows.count() // SHARD_ROWS))
 
     def build(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("id", kind="stable")
         data = np.floor(SCALE * np.array(pdf["v"].tolist(), np.float64).reshape(len(pdf), int(pdf["dim"].iloc[0])))
-        order, bounds, centres, radii = build_tree(data)
+        order, tree = build_tree(data)
         ids = pdf["id"].to_numpy(np.int64)[order]
         own = np.flatnonzero(ids % every == 0)
-        packed = [a.tobytes() for a in (ids, data[order], bounds, centres, radii, own.astype(np.int64))]
+        packed = [a.tobytes() for a in (ids, data[order], *tree, own.astype(np.int64))]
         return pd.DataFrame([[int(pdf["dim"].iloc[0]), int(pdf["shard"].iloc[0]), *packed]], columns=[c.split()[0] for c in _INDEX.split(", ")])
 
     keyed = rows.select("id", "v", F.size("v").alias("dim"), F.pmod(F.xxhash64("id"), F.lit(shards)).cast("int").alias("shard"))
     return cut(keyed.groupBy("dim", "shard").applyInPandas(build, _INDEX)), shards
 
 
-def _unpack(row) -> tuple:
-    x = np.frombuffer(row.x)
-    ids = np.frombuffer(row.ids, np.int64)
-    radii = np.frombuffer(row.radii)
-    return x.reshape(len(ids), row.dim), ids, np.frombuffer(row.bounds, np.int64).reshape(-1, 2), np.frombuffer(row.centres).reshape(len(radii), row.dim), radii
+def _unpack(row) -> tuple[np.ndarray, np.ndarray, Tree]:
+    ids, child = np.frombuffer(row.ids, np.int64), np.frombuffer(row.child, np.int64)
+    tree = Tree(np.frombuffer(row.bounds, np.int64).reshape(-1, 2), child, np.frombuffer(row.centres).reshape(len(child), row.dim), np.frombuffer(row.radii))
+    return np.frombuffer(row.x).reshape(len(ids), row.dim), ids, tree
+
+
+#: Packs whose k-th scores a task remembers at once.
+REMEMBERED = 1024
 
 
 def top_k(vectors: DataFrame, k: int = 10, every: int = 100, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -142,22 +193,31 @@ def top_k(vectors: DataFrame, k: int = 10, every: int = 100, id_col: str = "vec_
     hit_schema = "dim int, pack int, home int, n int, query_id long, vec_id long, score long"
 
     def meet(pdfs):
+        reached: dict[tuple, np.ndarray] = {}
         for pdf in pdfs:
             for row in pdf.itertuples():
-                x, ids, bounds, centres, radii = _unpack(row)
+                x, ids, tree = _unpack(row)
                 qid = np.frombuffer(row.qid, np.int64)
                 q = np.frombuffer(row.q).reshape(len(qid), row.dim)
                 own = np.where(np.frombuffer(row.qshard, np.int64) == row.shard, np.frombuffer(row.qplace, np.int64), -1)
-                least = np.full(len(qid), -np.inf)
-                if row.least is not None:
-                    for bound in row.least:
-                        least[bound["n"]] = bound["least"]
-                n, i, s = search(x, ids, bounds, centres, radii, q, least, own, k)
+                least = reached.get((row.dim, row.pack))
+                if least is None:
+                    least = np.full(len(qid), NONE)
+                    if row.least is not None:
+                        for bound in row.least:
+                            least[bound["n"]] = bound["least"]
+                n, i, s, _ = search(x, ids, tree, q, least, own, k)
+                full = np.bincount(n, minlength=len(qid)) == k
+                last = np.full(len(qid), np.iinfo(np.int64).max)
+                np.minimum.at(last, n, s)
+                if len(reached) >= REMEMBERED:
+                    reached.clear()
+                reached[row.dim, row.pack] = np.where(full, last, least)
                 yield pd.DataFrame({"dim": row.dim, "pack": row.pack, "home": row.home, "n": n.astype(np.int32), "query_id": qid[n], "vec_id": i, "score": s})
 
-    none = F.lit(None).cast("array<struct<n:int,least:double>>").alias("least")
+    none = F.lit(None).cast("array<struct<n:int,least:bigint>>").alias("least")
     first = cut(trees.join(packs.withColumn("shard", F.col("home")), ["dim", "shard"]).select("*", none).mapInPandas(meet, hit_schema))
-    full = first.groupBy("dim", "pack", "n").agg(F.count(F.lit(1)).alias("c"), F.min("score").cast("double").alias("least")).where(F.col("c") >= k)
+    full = first.groupBy("dim", "pack", "n").agg(F.count(F.lit(1)).alias("c"), F.min("score").alias("least")).where(F.col("c") >= k)
     bounds = full.groupBy("dim", "pack").agg(F.collect_list(F.struct("n", "least")).alias("least"))  # as many as a pack has queries
     others = packs.join(bounds, ["dim", "pack"], "left").withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1)))).where(F.col("shard") != F.col("home"))
     rest = trees.join(others, ["dim", "shard"]).mapInPandas(meet, hit_schema)

@@ -141,3 +141,27 @@ def test_top_k_is_exact(spark):
     got = topk.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), k=5, every=20).collect()
     assert sorted((r.query_id, r.rank, r.vec_id, r.score) for r in got) == brute_top_k(rows, 5, 20)
     assert topk.top_k(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
+
+
+@pytest.mark.parametrize("scale", [1, 2.0**18, 2.0**34])
+def test_search_is_exact_at_any_size_of_scores(scale):
+    rng = np.random.default_rng(6)
+    x = np.floor(rng.normal(size=(700, 6)) * 1024 * scale)
+    x[200:260] = x[7]  # ties
+    q, own = np.concatenate([x[:5], x[200:203]]), np.array([0, 1, 2, 3, 4, 200, 201, 202])
+    order, tree = topk.build_tree(x)
+    place = np.argsort(order)
+    n, i, s, _ = topk.search(x[order], order, tree, q, np.full(8, topk.NONE), place[own], 10)
+    clamp = lambda v: min(max(v, -(2**63) + 1), 2**63 - 1)
+    for row in range(8):
+        whole = sorted((-clamp(sum(int(a) * int(b) for a, b in zip(q[row], x[c]))), c) for c in range(700) if c != own[row])[:10]
+        assert [(-v, c) for v, c in whole] == list(zip(s[n == row].tolist(), i[n == row].tolist()))
+
+
+def test_search_skips_far_nodes():
+    rng = np.random.default_rng(7)
+    x = np.floor(1024 * (rng.normal(size=(4000, 8)) * 0.1 + np.repeat(rng.normal(size=(20, 8)) * 4, 200, axis=0)))
+    order, tree = topk.build_tree(x)
+    assert (tree.child >= 0).sum() == (tree.child < 0).sum() - 1
+    *_, looked = topk.search(x[order], order, tree, x[::100], np.full(40, topk.NONE), np.argsort(order)[np.arange(0, 4000, 100)], 10)
+    assert looked < 0.5 * 40 * 4000
