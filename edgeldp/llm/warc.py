@@ -35,7 +35,8 @@ DATE = "2024-01-01T00:00:00Z"
 
 #: Payload bytes of one archive, about; bytes and records that train its dictionary at most; its size; compression level.
 ARCHIVE_BYTES, SAMPLE_BYTES, SAMPLE_RECORDS, DICT_BYTES, LEVEL = 8 << 20, 1 << 20, 256, 32 << 10, 3
-SALTS = 32
+#: Rows of one payload that are dealt by one salt, about, and least number of salts.
+SALT_ROWS, LEAST_SALTS = 1 << 16, 32
 
 
 def base32_sha1(data: bytes) -> str:
@@ -110,9 +111,10 @@ def read_archive(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
 def choose(pages: DataFrame, least_bytes: int) -> DataFrame:
     """page_id, url, html, size, nth and, for revisits, the page_id and url of the response."""
     rows = pages.select(F.col("page_id").cast("long"), F.col("url").cast("string"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
-    rows = rows.withColumn("size", F.octet_length("html").cast("long")).withColumn("sha", F.sha1("html")).withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)))
+    salts = max(LEAST_SALTS, -(-pages.count() // SALT_ROWS))
+    rows = rows.withColumn("size", F.octet_length("html").cast("long")).withColumn("sha", F.sha1("html")).withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(salts)))
     order = F.struct(F.col("page_id").isNull().alias("none"), "page_id", F.col("url").isNull().alias("bare"), "url", "salt")
-    heads = rows.groupBy("sha", "salt").agg(F.min(order).alias("own"))  # at most SALTS rows for each payload
+    heads = rows.groupBy("sha", "salt").agg(F.min(order).alias("own"))  # at most one row for each payload and salt
     heads = heads.select("sha", "salt", F.min("own").over(Window.partitionBy("sha")).alias("first"))
     nth = F.row_number().over(Window.partitionBy("sha", "salt").orderBy(F.col("page_id").asc_nulls_last(), F.col("url").asc_nulls_last()))
     joined = rows.withColumn("nth", nth).join(heads, ["sha", "salt"])
