@@ -39,8 +39,8 @@ COORDS, DEPTH = 64, 3
 SECOND = 1 / THRESHOLD - 1
 #: Sets that are compared without another split; sets in a block of what stays large.
 LIMIT, BLOCK = 400, 2048
-#: Least share of equal sketch coordinates: four standard deviations below the threshold.
-SKETCH_LEAST = THRESHOLD - 4 * math.sqrt(THRESHOLD * (1 - THRESHOLD) / COORDS)
+#: Rows of a large bucket that are dealt by one salt, about; least number of salts; size from which a bucket has more of them.
+SALT_ROWS, LEAST_SALTS, GIANT = 1 << 16, 16, 1 << 20
 
 _BITS = np.uint64(44)
 _MASK = np.uint64((1 << 44) - 1)
@@ -51,13 +51,25 @@ _ADD = _RNG.integers(0, 1 << 32, size=COORDS, dtype=np.uint32)
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
-def runs_for(recall: float, depth: int = DEPTH, similarity: float = THRESHOLD) -> int:
-    """Runs after which a pair of this similarity has met with probability ``recall``, even at the last depth."""
-    meet = 1.0
-    for _ in range(depth):
-        lost = 1 - similarity * meet
-        meet = 1 - (1 - SECOND) * lost - SECOND * lost * lost
-    return math.ceil(math.log(1 - recall) / math.log(1 - meet))
+def aims(recall: float, depth: int = DEPTH, similarity: float = THRESHOLD) -> tuple[int, int]:
+    """Runs, and least number of equal sketch coordinates, that find a pair of this similarity with probability ``recall``, even at the last depth.
+
+    All runs share one sketch, so the loss is an expectation over how many coordinates two sets have in common:
+    a quarter of it at most is left to the filter on the sketch, the rest to the paths.
+    """
+    chance = [math.comb(COORDS, k) * similarity**k * (1 - similarity) ** (COORDS - k) for k in range(COORDS + 1)]
+    least = max(k for k in range(COORDS + 1) if sum(chance[:k]) <= (1 - recall) / 4)
+    apart = []
+    for k in range(COORDS + 1):
+        meet = 1.0
+        for used in reversed(range(depth)):
+            lost = 1 - max(0, k - used) / (COORDS - used) * meet
+            meet = 1 - (1 - SECOND) * lost - SECOND * lost * lost
+        apart.append(1 - meet)
+    runs = 1
+    while sum(chance[:least]) + sum(c * a**runs for c, a in zip(chance[least:], apart[least:])) > 1 - recall:
+        runs += 1
+    return runs, least
 
 
 def shingle_sets(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -162,19 +174,36 @@ def _splits(batches):
         yield pa.RecordBatch.from_arrays([pa.array(bucket.view(np.int64)), pa.array(ids[row]), pa.array(used.view(np.int64))], names=["bucket", "id", "used"])
 
 
+def _tiers(most: int) -> list[tuple[int, int]]:
+    """(size above which buckets are dealt by salts, number of salts), the largest first."""
+    giant = [(GIANT, -(-most // SALT_ROWS))] if most > GIANT else []
+    return [*giant, (LIMIT, LEAST_SALTS)]
+
+
 def paths(classes: DataFrame, runs: int) -> DataFrame:
-    """bucket, id, size: the buckets of two or more sets in which the splitting ends."""
+    """bucket, id, size: the buckets of two or more sets in which the splitting ends.
+
+    Sizes are counted with partial sums; rows of large buckets learn them by (bucket, salt) and leave
+    before the rest is dealt by bucket, so that no task gets more than a part of one large bucket.
+    """
     level = classes.select("id", "sketch").mapInArrow(_roots(runs), _LEVEL)
     ended = None
     for depth in range(1, DEPTH + 1):
-        sizes = level.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-        level = cut(level.join(sizes, "bucket"))
-        small = level if depth == DEPTH else level.where(F.col("size") <= LIMIT)
-        small = small.select("bucket", "id", "size")
+        sizes = cut(level.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).where("size > 1"))
+        most = sizes.agg(F.max("size")).first()[0] or 0
+        large = None
+        for above, salts in _tiers(most) if most > LIMIT else []:
+            dealt = sizes.where(F.col("size") > above).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+            level = cut(level.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(salts)).cast("int")).join(dealt, ["bucket", "salt"], "left").drop("salt"))
+            own = level.where("size is not null")
+            large = own if large is None else large.unionByName(own)
+            level = level.where("size is null").drop("size")
+        small = level.join(sizes.where(F.col("size") <= LIMIT), "bucket").select("bucket", "id", "size")
         ended = small if ended is None else ended.unionByName(small)
-        large = level.where(F.col("size") > LIMIT)
-        if depth == DEPTH or large.isEmpty():
+        if large is None:
             return ended
+        if depth == DEPTH:
+            return ended.unionByName(large.select("bucket", "id", "size"))
         level = large.join(classes.select("id", "sketch"), "id").select("bucket", "id", "used", "sketch").mapInArrow(_splits, _LEVEL)
     return ended
 
@@ -190,13 +219,13 @@ class Sets:
         self.sets = [np.frombuffer(x, np.uint64) for x in table.column("shingles").to_pylist()] if "shingles" in table.schema.names else None
 
 
-def _may_link(own: Sets, bucket: int, a: slice, b: slice) -> np.ndarray:
+def _may_link(own: Sets, bucket: int, a: slice, b: slice, least: int) -> np.ndarray:
     """Which pairs of two ranges are near by their sketches and meet in no smaller bucket."""
     x, y = own.sketch[a], own.sketch[b]
     same = np.zeros((len(x), len(y)), np.uint8)
     for k in range(COORDS):
         same += x[:, k, None] == y[None, :, k]
-    near = same >= math.ceil(SKETCH_LEAST * COORDS)
+    near = same >= least
     if not near.any():
         return near
     rows = [[(i, p) for i, ps in enumerate(own.paths[s]) for p in ps if p < bucket] for s in (a, b)]
@@ -250,13 +279,13 @@ def _ranges(n: int) -> list[slice]:
     return [slice(k, min(k + _STEP, n)) for k in range(0, n, _STEP)]
 
 
-def _candidates(own: Sets, bucket: int) -> np.ndarray:
+def _candidates(own: Sets, bucket: int, least: int) -> np.ndarray:
     """Which sets of a bucket have a partner that may be linked to them."""
     hit = np.zeros(len(own.id), bool)
     parts = _ranges(len(own.id))
     for k, a in enumerate(parts):
         for b in parts[k:]:
-            near = _may_link(own, bucket, a, b)
+            near = _may_link(own, bucket, a, b, least)
             if a == b:
                 near &= ~np.eye(len(near), dtype=bool)
             hit[a] |= near.any(axis=1)
@@ -264,7 +293,7 @@ def _candidates(own: Sets, bucket: int) -> np.ndarray:
     return hit
 
 
-def _verify(own: Sets, bucket: int, split: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _verify(own: Sets, bucket: int, split: int | None, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(id, links, neighbour) of the sets that have links; with ``split`` only pairs across that place count."""
     n = len(own.id)
     links, root = np.zeros(n, np.int64), np.arange(n)
@@ -273,7 +302,7 @@ def _verify(own: Sets, bucket: int, split: int | None) -> tuple[np.ndarray, np.n
         for b in parts[k:]:
             if split is not None and not (a.start < split <= b.start):
                 continue
-            near = _may_link(own, bucket, a, b)
+            near = _may_link(own, bucket, a, b, least)
             if a == b:
                 near &= np.triu(np.ones_like(near), 1)
             link = _linked(own, near, a, b)
@@ -316,22 +345,28 @@ def _by_bucket(batches):
         yield pa.Table.from_batches(held)
 
 
-def _sketch_small(batches):
-    for table in _by_bucket(batches):
-        own, bucket = Sets(table), table.column("bucket")[0].as_py()
-        hit = own.id[_candidates(own, bucket)]
-        if len(hit):
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(hit), bucket)), pa.array(hit)], names=["bucket", "id"])
+def _sketch_small(least: int):
+    def run(batches):
+        for table in _by_bucket(batches):
+            own, bucket = Sets(table), table.column("bucket")[0].as_py()
+            hit = own.id[_candidates(own, bucket, least)]
+            if len(hit):
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(hit), bucket)), pa.array(hit)], names=["bucket", "id"])
+
+    return run
 
 
 _FOUND = "id long, links long, neighbour long"
 
 
-def _verify_small(batches):
-    for table in _by_bucket(batches):
-        found = _verify(Sets(table), table.column("bucket")[0].as_py(), None)
-        if len(found[0]):
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in found], names=["id", "links", "neighbour"])
+def _verify_small(least: int):
+    def run(batches):
+        for table in _by_bucket(batches):
+            found = _verify(Sets(table), table.column("bucket")[0].as_py(), None, least)
+            if len(found[0]):
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in found], names=["id", "links", "neighbour"])
+
+    return run
 
 
 _CARRIED = ("id", "sketch", "paths", "many", "shingles")
@@ -345,14 +380,17 @@ def _pack_block(table: pa.Table) -> pa.Table:
     return pa.Table.from_arrays([table.column(c)[:1] for c in ("bucket", "blocks", "block")] + [pa.array([sink.getvalue().to_pybytes()], pa.binary())], names=["bucket", "blocks", "block", "data"])
 
 
-def _verify_tile(table: pa.Table) -> pa.Table:
-    order = np.argsort(table.column("block").to_numpy())
-    parts = [pa.ipc.open_stream(table.column("data")[int(k)].as_py()).read_all() for k in order]
-    split = None if len(parts) == 1 else parts[0].num_rows
-    if split is None and table.column("low")[0].as_py() != table.column("high")[0].as_py():
-        return pa.Table.from_arrays([pa.array([], pa.int64())] * 3, names=["id", "links", "neighbour"])  # the other block has no rows
-    found = _verify(Sets(pa.concat_tables(parts).combine_chunks()), table.column("bucket")[0].as_py(), split)
-    return pa.Table.from_arrays([pa.array(c) for c in found], names=["id", "links", "neighbour"])
+def _verify_tile(least: int):
+    def run(table: pa.Table) -> pa.Table:
+        order = np.argsort(table.column("block").to_numpy())
+        parts = [pa.ipc.open_stream(table.column("data")[int(k)].as_py()).read_all() for k in order]
+        split = None if len(parts) == 1 else parts[0].num_rows
+        if split is None and table.column("low")[0].as_py() != table.column("high")[0].as_py():
+            return pa.Table.from_arrays([pa.array([], pa.int64())] * 3, names=["id", "links", "neighbour"])  # the other block has no rows
+        found = _verify(Sets(pa.concat_tables(parts).combine_chunks()), table.column("bucket")[0].as_py(), split, least)
+        return pa.Table.from_arrays([pa.array(c) for c in found], names=["id", "links", "neighbour"])
+
+    return run
 
 
 def _shingles(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -398,20 +436,21 @@ def join(docs: DataFrame, recall: float = RECALL) -> tuple[DataFrame, DataFrame]
     first = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "uid")
     classes = cut(rows.groupBy("key").agg(F.min(first).alias("first"), F.count(F.lit(1)).alias("many"), F.max("n").alias("n"), F.max("sketch").alias("sketch")).withColumnRenamed("key", "id"))
     some = classes.where("n > 0")
-    ended = cut(paths(some, runs_for(recall)))
+    runs, least = aims(recall)
+    ended = cut(paths(some, runs))
     known = ended.groupBy("id").agg(F.sort_array(F.collect_set("bucket")).alias("paths"))  # at most two buckets for each split of each run
     info = some.select("id", "sketch", "many", F.col("first.uid").alias("uid")).join(known, "id")
     members = ended.join(info, "id").withColumn("blocks", F.ceil(F.col("size") / BLOCK)).withColumn("large", F.col("size") > LIMIT)
     small = members.where(~F.col("large")).select("bucket", "id", "sketch", "paths", "many")
-    near = cut(small.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_sketch_small, "bucket long, id long"))
+    near = cut(small.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_sketch_small(least), "bucket long, id long"))
     wanted = near.select("id").union(members.where("large").select("id")).distinct().join(some.select("id", F.col("first.uid").alias("uid")), "id")
     sets = cut(_shingles(docs, wanted))
     full = near.join(info.select("id", "sketch", "paths", "many"), "id").join(sets, "id").select("bucket", *_CARRIED)
-    found = full.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_verify_small, _FOUND)
+    found = full.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_verify_small(least), _FOUND)
     blocks = members.where("large").join(sets, "id").withColumn("block", F.pmod(F.xxhash64("id", "bucket"), F.col("blocks")))
     packed = blocks.select("bucket", "blocks", "block", *_CARRIED).groupBy("bucket", "block").applyInArrow(_pack_block, "bucket long, blocks long, block long, data binary")
     tiles = packed.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))).withColumn("low", F.least("block", "other")).withColumn("high", F.greatest("block", "other"))
-    found = cut(found.union(tiles.groupBy("bucket", "low", "high").applyInArrow(_verify_tile, _FOUND)))
+    found = cut(found.union(tiles.groupBy("bucket", "low", "high").applyInArrow(_verify_tile(least), _FOUND)))
     links = found.groupBy("id").agg(F.sum("links").alias("links"))
     groups = components(found.select(F.col("id").alias("a"), F.col("neighbour").alias("b")))
     joined = classes.select("id", "first", "many").join(links, "id", "left").join(groups.withColumnRenamed("node", "id"), "id", "left")

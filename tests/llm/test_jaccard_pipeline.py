@@ -63,6 +63,8 @@ def test_join_against_all_pairs(spark, rows, monkeypatch):
     docs = spark.createDataFrame([(i, t, "k", 0) for i, t in rows], "doc_id long, text string, key string, links int")
     for limit, block in ((400, 2048), (20, 32)):  # the second one splits and cuts into tiles
         monkeypatch.setattr(jaccard, "LIMIT", limit)
+        monkeypatch.setattr(jaccard, "GIANT", 5 * limit)
+        monkeypatch.setattr(jaccard, "SALT_ROWS", 20)
         monkeypatch.setattr(jaccard, "BLOCK", block)
         got = sorted(((r.doc_id, r.class_id, r.n_links) for r in jaccard.groups(docs, 0.999999).collect()), key=str)
         assert got == want
@@ -84,14 +86,14 @@ def test_repeated_rows_keep_one(spark):
 
 def test_runs_reach_the_recall():
     rng = np.random.default_rng(1)
-    runs, met, pairs = jaccard.runs_for(0.99), 0, 300
+    (runs, least), met, pairs = jaccard.aims(0.99), 0, 300
     for _ in range(pairs):
         same = rng.random(jaccard.COORDS) < 0.8
         a = rng.integers(0, 1 << 32, jaccard.COORDS, dtype=np.uint32)
         b = np.where(same, a, rng.integers(0, 1 << 32, jaccard.COORDS, dtype=np.uint32))
         both = np.stack([a, b])
         hit = False
-        for r in range(runs):
+        for r in range(runs if (a == b).sum() >= least else 0):
             level = [(int(jaccard.mix(np.array([r + 1], np.uint64))[0]), 0)]
             for _ in range(jaccard.DEPTH):
                 after = []
@@ -102,7 +104,8 @@ def test_runs_reach_the_recall():
                 level = after
             hit |= bool(level)
         met += hit
-    assert met >= 0.96 * pairs
+    assert met >= 0.975 * pairs
+    assert jaccard.aims(0.9999) == (12, 37)
 
 
 def test_sets_are_those_of_plain_shingles():
