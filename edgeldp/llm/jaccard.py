@@ -113,18 +113,18 @@ def _each_step(batch: pa.RecordBatch, column: str):
 
 
 def sign(docs: DataFrame) -> DataFrame:
-    """doc_id, uid (hash of the text), key (hash of the shingle set), n (its size), sketch."""
+    """doc_id, uid (hash of the text), key (hash of the shingle set), n (its size), sketch, brief (its lowest bytes)."""
 
     def run(batches):
         for batch in batches:
             for a, b, sets, many in _each_step(batch, "text"):
                 keys, sketch = signature(sets, many)
-                cols = [batch.column("doc_id")[a:b], batch.column("uid")[a:b], pa.array(keys.view(np.int64)), pa.array(many), pa.array([r.tobytes() for r in sketch], pa.binary())]
-                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "uid", "key", "n", "sketch"])
+                cols = [batch.column("doc_id")[a:b], batch.column("uid")[a:b], pa.array(keys.view(np.int64)), pa.array(many), pa.array([r.tobytes() for r in sketch], pa.binary()), pa.array([r.tobytes() for r in sketch.astype(np.uint8)], pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "uid", "key", "n", "sketch", "brief"])
             release()
 
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    return docs.select(F.col("doc_id").cast("long"), text.alias("text"), F.xxhash64(text).alias("uid")).mapInArrow(run, "doc_id long, uid long, key long, n long, sketch binary")
+    return docs.select(F.col("doc_id").cast("long"), text.alias("text"), F.xxhash64(text).alias("uid")).mapInArrow(run, "doc_id long, uid long, key long, n long, sketch binary, brief binary")
 
 
 def _sketches(column) -> np.ndarray:
@@ -213,7 +213,7 @@ class Sets:
 
     def __init__(self, table: pa.RecordBatch | pa.Table):
         self.id = table.column("id").to_numpy()
-        self.sketch = (_sketches(table.column("sketch")) & np.uint32(255)).astype(np.uint8)
+        self.sketch = np.frombuffer(b"".join(table.column("brief").to_pylist()), np.uint8).reshape(-1, COORDS)
         self.paths = table.column("paths").to_pylist()
         self.many = table.column("many").to_numpy()
         self.sets = [np.frombuffer(x, np.uint64) for x in table.column("shingles").to_pylist()] if "shingles" in table.schema.names else None
@@ -369,7 +369,7 @@ def _verify_small(least: int):
     return run
 
 
-_CARRIED = ("id", "sketch", "paths", "many", "shingles")
+_CARRIED = ("id", "brief", "paths", "many", "shingles")
 
 
 def _pack_block(table: pa.Table) -> pa.Table:
@@ -434,18 +434,18 @@ def join(docs: DataFrame, recall: float = RECALL) -> tuple[DataFrame, DataFrame]
     """
     rows = cut(sign(docs))
     first = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "uid")
-    classes = cut(rows.groupBy("key").agg(F.min(first).alias("first"), F.count(F.lit(1)).alias("many"), F.max("n").alias("n"), F.max("sketch").alias("sketch")).withColumnRenamed("key", "id"))
+    classes = cut(rows.groupBy("key").agg(F.min(first).alias("first"), F.count(F.lit(1)).alias("many"), F.max("n").alias("n"), F.max("sketch").alias("sketch"), F.max("brief").alias("brief")).withColumnRenamed("key", "id"))
     some = classes.where("n > 0")
     runs, least = aims(recall)
     ended = cut(paths(some, runs))
     known = ended.groupBy("id").agg(F.sort_array(F.collect_set("bucket")).alias("paths"))  # at most two buckets for each split of each run
-    info = some.select("id", "sketch", "many", F.col("first.uid").alias("uid")).join(known, "id")
+    info = some.select("id", "brief", "many", F.col("first.uid").alias("uid")).join(known, "id")
     members = ended.join(info, "id").withColumn("blocks", F.ceil(F.col("size") / BLOCK)).withColumn("large", F.col("size") > LIMIT)
-    small = members.where(~F.col("large")).select("bucket", "id", "sketch", "paths", "many")
+    small = members.where(~F.col("large")).select("bucket", "id", "brief", "paths", "many")
     near = cut(small.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_sketch_small(least), "bucket long, id long"))
     wanted = near.select("id").union(members.where("large").select("id")).distinct().join(some.select("id", F.col("first.uid").alias("uid")), "id")
     sets = cut(_shingles(docs, wanted))
-    full = near.join(info.select("id", "sketch", "paths", "many"), "id").join(sets, "id").select("bucket", *_CARRIED)
+    full = near.join(info.select("id", "brief", "paths", "many"), "id").join(sets, "id").select("bucket", *_CARRIED)
     found = full.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_verify_small(least), _FOUND)
     blocks = members.where("large").join(sets, "id").withColumn("block", F.pmod(F.xxhash64("id", "bucket"), F.col("blocks")))
     packed = blocks.select("bucket", "blocks", "block", *_CARRIED).groupBy("bucket", "block").applyInArrow(_pack_block, "bucket long, blocks long, block long, data binary")
