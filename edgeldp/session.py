@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -12,9 +13,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset and all run in one process (tests)."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         where = _local_dir()
     return where.rstrip("/")
 
@@ -29,11 +32,17 @@ def _local_dir() -> str:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """The same rows with a new lineage, read from reliable files in the shared folder."""
+    """The same rows with a new lineage, read from reliable files in the shared folder.
+
+    Spark deletes the shuffle files of a lineage when the driver's garbage collector finds it unused;
+    it is called here, so that the files of finished steps don't stay until the job ends.
+    """
     context = df.sparkSession.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
         context.setCheckpointDir(shared_dir(df.sparkSession))
-    return df.checkpoint(eager=True)
+    made = df.checkpoint(eager=True)
+    context._jvm.System.gc()
+    return made
 
 
 def scratch(spark: SparkSession, name: str) -> str:
