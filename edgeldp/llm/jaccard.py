@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from ..session import cut
 from .arrays import buffers, mix, release, segment_hashes, steps, words
 
-SHINGLE, THRESHOLD, RECALL = 5, 0.8, 0.9999
+SHINGLE, THRESHOLD, RECALL = 5, 0.8, 0.9996
 COORDS, DEPTH = 64, 3
 #: Share of nodes that sample a second token, so that 1/THRESHOLD are sampled on average.
 SECOND = 1 / THRESHOLD - 1
@@ -408,21 +408,24 @@ def _shingles(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     return texts.join(wanted, "uid").select("id", "text").mapInArrow(run, "id long, shingles binary").dropDuplicates(["id"])
 
 
+def _mark(pairs: DataFrame) -> tuple:
+    """Number and sum of hashes of the pairs, by which two sets of pairs are compared."""
+    return tuple(pairs.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first())
+
+
 def components(edges: DataFrame) -> DataFrame:
     """node and the smallest node of its group, from edges (a, b), by alternating stars."""
-    pairs = edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
-    pairs = cut(pairs)
+    pairs = cut(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
+    mark = _mark(pairs)
     while True:
         both = pairs.union(pairs.select("v", "u")).toDF("u", "v")
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u")
-        after = small.select(F.col("v").alias("u"), F.col("m").alias("v")).union(small.select("u", F.col("m"))).where("u <> v").distinct()
-        after = cut(after)
-        same = after.count() == pairs.count() and after.exceptAll(pairs).isEmpty()
-        pairs = after
-        if same:
+        pairs = cut(small.select(F.col("v").alias("u"), F.col("m").alias("v")).union(small.select("u", F.col("m"))).where("u <> v").distinct())
+        last, mark = mark, _mark(pairs)
+        if mark == last:
             return pairs.select(F.col("u").alias("node"), F.col("v").alias("least"))
 
 

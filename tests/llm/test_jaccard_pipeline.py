@@ -105,7 +105,7 @@ def test_runs_reach_the_recall():
             hit |= bool(level)
         met += hit
     assert met >= 0.975 * pairs
-    assert jaccard.aims(0.9999) == (12, 37)
+    assert jaccard.aims(0.9999) == (12, 37) and jaccard.aims(jaccard.RECALL) == (10, 38)
 
 
 def test_sets_are_those_of_plain_shingles():
