@@ -44,7 +44,7 @@ def dedicated_modularity(g: LdpGraph, membership: DataFrame, eps: float, share:
     inside = g.edges.join(membership.select(F.col("rank").alias("u"), "community"), "u").join(membership.select(F.col("rank").alias("v"), "community"), ["v", "community"])
     own = inside.select("community", F.explode(F.array("u", "v")).alias("rank")).groupBy("community", "rank").agg(F.count(F.lit(1)).alias("own"))
     rows = membership.join(own, ["community", "rank"], "left").join(g.degrees(), "rank")
-    noisy_in = F.coalesce("own", F.lit(0)) + f.laplace(prf.uniform("dmi", "rank", F.lit(0)), 2 / (share * eps))
+    noisy_in = F.coalesce("own", F.lit(0)) + f.laplace(prf.uniform("dmi", "rank", "community"), 2 / (share * eps))
     noise = f.laplace(prf.uniform("dmd", "rank", F.lit(0)), 2 / ((1 - share) * eps))
     total = g.degrees().agg((F.sum(F.col("d") + noise) / 2.0).alias("edges"))
     sums = rows.groupBy("community").agg(F.count(F.lit(1)).alias("n_c"), (F.sum(noisy_in) / 2.0).alias("l_c"), F.sum(F.col("d") + noise).alias("k_c"))
@@ -63,9 +63,9 @@ def _group_degrees(g: LdpGraph, groups: DataFrame, k: int, eps: float, prf: Prf,
 def synthetic_graph(g: LdpGraph, eps: float, groups: int = 16, rounds: int = 2, prf: Prf = Prf(), transitivity: float | None = None) -> LdpGraph:
     """A graph made from noisy degree vectors: random groups first, then groups of similar vectors.
 
-    The generator puts nodes of similar degree into blocks that are linked with
-    probability cc^(1/3) inside and adds the rest of each degree by expected
-    degrees between all nodes, group pair by group pair.
+    Each pair of groups gets as many links as its noisy counts add up to; inside
+    a group, nodes of similar degree first form blocks that are linked with
+    probability cc^(1/3).
     """
     from pyspark.ml.clustering import KMeans
     from pyspark.ml.functions import array_to_vector
@@ -77,49 +77,86 @@ def synthetic_graph(g: LdpGraph, eps: float, groups: int = 16, rounds: int = 2,
             data = vectors.withColumn("v", array_to_vector("features"))
             part = cut(KMeans(k=groups, seed=prf.seed, maxIter=10, featuresCol="v", predictionCol="group").fit(data).transform(data).select("rank", "group"))
     cc = transitivity if transitivity is not None else clustering.average(clustering.exact(g)).first()["average"] or 0.0
-    degrees = vectors.join(part, "rank").select("rank", "group", F.greatest(F.aggregate("features", F.lit(0.0), lambda s, x: s + x), F.lit(0.0)).alias("d"))
-    return LdpGraph(g.nodes, cut(_generate(degrees, g.n(), float(cc), prf)))
-
-
-def _generate(degrees: DataFrame, n: int, cc: float, prf: Prf) -> DataFrame:
-    """u < v of a two-level graph: dense blocks of similar degree, and links by expected degree for what is left."""
-    inside = max(min(cc, 1.0), 0.0) ** (1 / 3)
-    step = F.ntile(max(1, n // 64)).over(_window("group", "d"))
-    rows = degrees.withColumn("part", step)
-
-    def block(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["d", "rank"])
-        rank, d = pdf["rank"].to_numpy(), pdf["d"].to_numpy()
-        rng = np.random.Generator(np.random.Philox(key=[prf.seed, int(rank[0])]))
-        out, at = [], 0
-        rest = d.copy()
-        while at < len(rank):
-            size = int(min(len(rank) - at, max(1, round(d[at]) + 1)))
-            i, j = np.triu_indices(size, 1)
-            hit = rng.random(len(i)) < inside
-            out.append(np.stack([rank[at + i[hit]], rank[at + j[hit]]]))
-            rest[at : at + size] -= inside * (size - 1)
-            at += size
-        ends = np.concatenate(out, axis=1) if out else np.zeros((2, 0), np.int64)
-        stubs = np.stack([rank, np.maximum(np.round(rest), 0).astype(np.int64)])
-        return pd.DataFrame({"u": np.concatenate([ends[0], stubs[0]]), "v": np.concatenate([ends[1], np.zeros(len(rank), np.int64)]), "stubs": np.concatenate([np.zeros(ends.shape[1], np.int64), stubs[1]])})
-
-    made = cut(rows.groupBy("group", "part").applyInPandas(block, "u long, v long, stubs long"))
-    dense = made.where("v > 0").select("u", "v")
-    # expected-degree links: every stub picks a stub at random, by place among all stubs
-    stubs = made.where("v = 0 AND stubs > 0").select(F.col("u").alias("rank"), "stubs")
-    total = stubs.agg(F.sum("stubs")).first()[0] or 0
-    places = stubs.select("rank", F.explode(F.sequence(F.lit(1), F.col("stubs").cast("int"))).alias("k"))
-    halves = places.select("rank", prf.uniform("stub", "rank", "k").alias("x"), (F.floor(prf.uniform("mate", "rank", "k") * max(1, total // 2))).alias("slot"))
-    mates = halves.groupBy("slot").agg(F.array_sort(F.collect_list(F.struct("x", "rank"))).alias("s"))
-    links = mates.select(F.explode(F.transform(F.sequence(F.lit(0), F.greatest(F.floor(F.size("s") / 2) - 1, F.lit(0))), lambda i: F.struct(F.get("s", (i * 2).cast("int"))["rank"].alias("a"), F.get("s", (i * 2 + 1).cast("int"))["rank"].alias("b")))).alias("p")).select("p.a", "p.b").where("b IS NOT NULL")
-    return dense.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).union(links.select(F.least("a", "b"), F.greatest("a", "b"))).where("u < v").distinct()
-
-
-def _window(group: str, value: str):
-    from pyspark.sql import Window
-
-    return Window.partitionBy(group).orderBy(value, "rank")
+    inside = max(min(float(cc), 1.0), 0.0) ** (1 / 3)
+    return LdpGraph(g.nodes, cut(_generate(vectors.join(part, "rank"), g.n(), inside, prf)))
+
+
+#: Nodes that one task links, about: larger groups are dealt by salts, whose counts are matched each for itself.
+SALT_NODES = 1 << 16
+
+
+def _generate(vectors: DataFrame, n: int, inside: float, prf: Prf) -> DataFrame:
+    """u < v: links for each pair of groups, as many as the counts of both sides say on average."""
+    salts = -(-n // SALT_NODES)
+    rows = vectors.select("rank", F.col("group").alias("own"), F.posexplode("features").alias("other", "c"))
+    rows = rows.select("rank", F.least("own", "other").alias("a"), F.greatest("own", "other").alias("b"), (F.col("own") <= F.col("other")).alias("left"), "c")
+    rows = rows.withColumn("salt", F.pmod(F.xxhash64("rank", "a", "b"), F.lit(salts)))
+
+    def link(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("rank")
+        a, b, salt = (int(pdf[c].iloc[0]) for c in ("a", "b", "salt"))
+        rng = np.random.Generator(np.random.Philox(key=prf.words("link", a, b, salt)))
+        rank, c = pdf["rank"].to_numpy(np.int64), pdf["c"].to_numpy(np.float64)
+        total = max(0, round(float(c.sum()) / 2))
+        if a == b:
+            u, v = _inner_links(rank, _shares(c, 2 * total, rng), inside, rng)
+        else:
+            left = pdf["left"].to_numpy()
+            u, v = (np.repeat(rank[side], _shares(c[side], total, rng)) for side in (left, ~left))
+            m = min(len(u), len(v))
+            u, v = rng.permutation(u)[:m], rng.permutation(v)[:m]
+        u, v = _untangle(u, v, a != b, rng)
+        return pd.DataFrame({"u": np.minimum(u, v), "v": np.maximum(u, v)})
+
+    return rows.groupBy("a", "b", "salt").applyInPandas(link, "u long, v long").distinct()
+
+
+def _shares(weights: np.ndarray, total: int, rng: np.random.Generator) -> np.ndarray:
+    """``total`` ends dealt in proportion to the weights, each within one of its share."""
+    w = np.maximum(weights, 0.0)
+    if not total or not w.sum():
+        return np.zeros(len(w), np.int64)
+    places = np.floor(np.concatenate([[0.0], np.cumsum(w) / w.sum()]) * total + rng.random())
+    places[-1] = places[0] + total
+    return np.diff(places).astype(np.int64)
+
+
+def _inner_links(rank: np.ndarray, stubs: np.ndarray, inside: float, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
+    """Links inside a group: blocks of nodes with about as many ends as the block has nodes, then the ends that are left, paired at random."""
+    order = np.argsort(stubs, kind="stable")
+    rank, rest, at = rank[order], stubs[order].copy(), 0
+    us, vs = [], []
+    while at < len(rank):
+        size = int(min(len(rank) - at, rest[at] + 1))
+        i, j = np.triu_indices(size, 1)
+        hit = rng.random(len(i)) < inside
+        i, j = i[hit] + at, j[hit] + at
+        rest -= np.bincount(np.concatenate([i, j]), minlength=len(rank))
+        us.append(rank[i])
+        vs.append(rank[j])
+        at += max(size, 1)
+    ends = rng.permutation(np.repeat(rank, np.maximum(rest, 0)))
+    half = len(ends) // 2
+    return np.concatenate([*us, ends[:half]]), np.concatenate([*vs, ends[half : 2 * half]])
+
+
+def _untangle(u: np.ndarray, v: np.ndarray, apart: bool, rng: np.random.Generator, rounds: int = 30) -> tuple[np.ndarray, np.ndarray]:
+    """Loops and repeated links exchange ends with random other links; the few that still are left go."""
+    u, v = u.copy(), v.copy()
+    for turn in range(rounds + 1):
+        low, high = np.minimum(u, v), np.maximum(u, v)
+        order = np.lexsort((high, low))
+        again = np.zeros(len(u), bool)
+        again[order[1:]] = (low[order][1:] == low[order][:-1]) & (high[order][1:] == high[order][:-1])
+        bad = np.flatnonzero(again | (u == v))
+        if not len(bad) or turn == rounds:
+            return np.delete(u, bad), np.delete(v, bad)
+        some = np.unique(np.concatenate([bad, rng.integers(0, len(u), len(bad))]))
+        if not apart:
+            turned = some[rng.random(len(some)) < 0.5]
+            u[turned], v[turned] = v[turned], u[turned]
+        v[some] = v[rng.permutation(some)]
+    return u, v
 
 
 def uniform_error_floor(truth: DataFrame) -> DataFrame:

@@ -54,3 +54,8 @@ def neighbour_degree_sum(edges: DataFrame, obs: DataFrame) -> DataFrame:
     arcs = mirror(edges).join(obs.select(F.col("rank").alias("b"), "ones"), "b")
     sums = arcs.groupBy(F.col("a").alias("rank")).agg(F.sum(F.col("ones") - 1).alias("wedge"))
     return obs.select("rank").join(sums, "rank", "left").select("rank", F.coalesce("wedge", F.lit(0)).alias("wedge"))
+
+
+def edge_count_unary(edges: DataFrame, n: int, eps1: float) -> DataFrame:
+    """Unbiased number of edges from bits of the unary mechanism."""
+    return edges.agg(f.unary_debias(F.count(F.lit(1)), n * (n - 1) / 2, eps1).alias("l_est"))

@@ -81,13 +81,13 @@ def full_matrix(g: LdpGraph, eps1: float, prf: Prf = Prf(), halve_budget: bool =
     return rows.select("truth", both.alias("b")).select("b.owner", "b.partner", f.response(F.col("truth"), F.col("b.draw"), eps).alias("bit"))
 
 
-def sparse_half_matrix(g: LdpGraph, eps1: float, prf: Prf = Prf()) -> DataFrame:
+def sparse_half_matrix(g: LdpGraph, eps1: float, prf: Prf = Prf(), tag: str = "gap") -> DataFrame:
     """u, v of the reported ones: false ones where a flip hits no edge, and edges that no flip hits.
 
     Gaps between flips are geometric, so an owner draws as many numbers as it
     has flips and not one for each bit; the distribution is that of the dense
-    layout.  Draws come from a generator keyed by (seed, owner), so a retry
-    repeats them.
+    layout.  Draws come from a generator keyed by seed, tag, budget and owner (and by
+    the key of a secure ``prf``), so a retry repeats them.
     """
     n, q = g.n(), 1 / (1 + float(np.exp(eps1)))
 
@@ -96,7 +96,7 @@ def sparse_half_matrix(g: LdpGraph, eps1: float, prf: Prf = Prf()) -> DataFrame:
             out = []
             for rank in pdf["rank"].to_numpy():
                 size = n // 2 if rank <= n // 2 else (n - 1) // 2
-                rng = np.random.Generator(np.random.Philox(key=[prf.seed, int(rank)]))
+                rng = np.random.Generator(np.random.Philox(key=prf.words(tag, eps1, int(rank))))
                 at, last = [], 0
                 while last <= size:
                     steps = np.cumsum(rng.geometric(q, max(16, int(1.2 * q * size))))

@@ -27,6 +27,8 @@ class Reports:
 
 def collect(g: LdpGraph, eps: float, metric: str = "clustering", allocation: str | float = "optimal", prf: Prf = Prf(), pilot: float = budget.PILOT_SHARE, protocol: str = "half", layout: str = "pairs", mechanism: str = "response", variance: str = "printed", representative: str = "d_mean") -> Reports:
     """Reports of all users, written once so that nothing is drawn twice, and refined degrees."""
+    if mechanism != "response":
+        raise ValueError("estimates are calibrated for randomised response; unary bits are debiased by collector.edge_count_unary")
     n = g.n()
     if allocation == "optimal":
         stats = budget.pilot_stats(g, eps, pilot, prf)

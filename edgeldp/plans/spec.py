@@ -81,6 +81,9 @@ class MetricSpec:
     terms: tuple[Term, ...]
 
 
+one: Callable[[Column], Column] = lambda d: F.lit(1.0)
+
+DEGREE = MetricSpec("degree", (Term(Element(), identity),))
 CLUSTERING = MetricSpec("clustering", (Term(Element(), pair_reciprocal, Diagonal(), identity, 3),))
 MODULARITY = MetricSpec("modularity", (Term(All(), half_sum_reciprocal, SubMatrix(), half), Term(SubVector(), lambda c, s: c * c / (s * s), sign=-1.0)))
 
@@ -121,6 +124,10 @@ def evaluate(spec: MetricSpec, edges: DataFrame, degrees: DataFrame, n: int, eps
                 calibrated = 2.0 * f.triangles_mean_field(raw / 2.0, F.col("deg"), n, eps1, F.col("density"))
             else:
                 calibrated = f.debias(term.matrix_agg(raw), F.col("n_c") * (F.col("n_c") - 1) / 2, eps1)
+                if isinstance(term.matrix_projection, Cell | Row | Column_):  # single bits; there is none where row and column meet
+                    p = term.matrix_projection
+                    there = F.col("key") == p.column if isinstance(p, Cell) else F.col("key") != (p.row if isinstance(p, Row) else p.column)
+                    calibrated = F.when(there, term.matrix_agg(f.debias(raw, 1.0, eps1))).otherwise(0.0)
             g = g * calibrated
         out = out + term.sign * g
     return rows.select("key", out.alias("value"))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import formulas as f
@@ -142,6 +143,18 @@ def response_unary(spark, d):
     return perturb.half_matrix(supplier(spark, d), E1, PRF, mechanism="unary")
 
 
+@query("unary_ablation", s.with_(SUP, s.pairs()) + " UNION ALL ".join(f"SELECT {e}::DOUBLE AS eps, '{m}' AS mechanism, sum(truth)::BIGINT AS l_true, round((sum(CASE WHEN x < (CASE WHEN truth = 1 THEN {p} ELSE {s.flip(e)} END) THEN {hit} ELSE {miss} END) - {s.flip(e)} * count(*)) / ({top} - {s.flip(e)}), 6) AS l_est FROM all_pairs" for e in (1.0, 2.0, 4.0) for m, p, top, hit, miss in (("response", s.flip(e), s.keep(e), "1 - truth", "truth"), ("unary", "0.5", "0.5", "1", "0"))))
+def unary_ablation(spark, d):
+    """Edges counted from bits of both mechanisms, each debiased by its own rates."""
+    g = supplier(spark, d)
+    n, truth, out = g.n(), g.edges.agg(F.count(F.lit(1)).alias("l_true")), []
+    for e in (1.0, 2.0, 4.0):
+        for mechanism, counted in (("response", collector.edge_count), ("unary", collector.edge_count_unary)):
+            found = counted(perturb.ones(perturb.half_matrix(g, e, PRF, mechanism=mechanism)), n, e)
+            out.append(found.crossJoin(truth).select(F.lit(e).alias("eps"), F.lit(mechanism).alias("mechanism"), "l_true", r6("l_est")))
+    return reduce(DataFrame.union, out)
+
+
 for _key, _sens in (("degree_noise_safe", 2), ("degree_noise_naive", 1)):
     QUERIES[_key] = lambda spark, d, k=_sens: perturb.degree_noise(supplier(spark, d).degrees(), E2, PRF, k).select("rank", r6("d_noisy"))
     ORACLES[_key] = s.with_(SUP) + f"SELECT rank, round(d + {s.laplace(s.uniform('deg', 'rank', '0'), _sens / E2)}, 6) AS d_noisy FROM deg"

@@ -360,9 +360,9 @@ def dedicated_cc(spark, d):
 
 
 def dedicated_sql(eps) -> str:
-    noise = lambda tag: s.laplace(s.uniform(tag, "m.rank", "0"), f"(2 / (0.5 * {eps}))")
+    noise = lambda tag, other="0": s.laplace(s.uniform(tag, "m.rank", other), f"(2 / (0.5 * {eps}))")
     return (
-        f"own AS (SELECT m.community, m.rank, (SELECT count(*) FROM arcs JOIN members r ON r.rank = b AND r.community = m.community WHERE a = m.rank) + {noise('dmi')} AS l, d + {noise('dmd')} AS k FROM members m JOIN deg USING (rank)), "
+        f"own AS (SELECT m.community, m.rank, (SELECT count(*) FROM arcs JOIN members r ON r.rank = b AND r.community = m.community WHERE a = m.rank) + {noise('dmi', 'm.community')} AS l, d + {noise('dmd')} AS k FROM members m JOIN deg USING (rank)), "
         f"whole AS (SELECT sum(d + {noise('dmd')}) / 2.0 AS m FROM deg m), "
         "q AS (SELECT community, n_c, l_c, k_c, l_c / m - pow(k_c / (2.0 * m), 2) AS q_c FROM (SELECT community, count(*) AS n_c, sum(l) / 2.0 AS l_c, sum(k) AS k_c FROM own GROUP BY 1), whole), "
     )

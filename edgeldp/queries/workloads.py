@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from ..functions import formulas as f
 from ..graph import LdpGraph
-from ..operators import baselines, clustering, community, measures, modularity, perturb
+from ..operators import baselines, centrality, clustering, community, measures, modularity, perturb, similarity
 from ..plans import budget, pipeline, spec
 from ..session import cut
 from ..sources import builders
@@ -294,12 +294,24 @@ def w12_gate(spark, d):
 
 @query("w13_metrics")
 def w13_metrics(spark, d):
-    """The specs, compiled: clustering of each node and modularity of each community from reports."""
+    """Six metrics from reports beside their exact values; ``partner`` is the other node of a pair, else 0.
+
+    Clustering, modularity and degree come from the compiled specs.
+    """
     g, edges, degrees = refined(spark, d)
     edges, degrees = cut(edges), cut(degrees)
-    cc = spec.evaluate(spec.CLUSTERING, edges, degrees, g.n(), E1).select(F.lit("clustering").alias("metric"), "key", "value")
-    q = spec.evaluate(spec.MODULARITY, edges, degrees, g.n(), E1, fifths(g)).select(F.lit("modularity").alias("metric"), "key", "value")
-    return cc.union(q)
+    members, true = fifths(g), g.degrees().withColumn("d_star", F.col("d").cast("double"))
+    found = {
+        "clustering": (spec.evaluate(spec.CLUSTERING, edges, degrees, g.n(), E1), clustering.exact(g).select(F.col("rank").alias("key"), F.col("cc").alias("value"))),
+        "modularity": (spec.evaluate(spec.MODULARITY, edges, degrees, g.n(), E1, members), modularity.exact(g, members).select(F.col("community").alias("key"), F.col("q_c").alias("value"))),
+        "degree": (spec.evaluate(spec.DEGREE, edges, degrees, g.n(), E1), true.select(F.col("rank").alias("key"), F.col("d").cast("double").alias("value"))),
+        "eigenvector": tuple(centrality.eigenvector(g.nodes, e, 3, eps).select(F.col("rank").alias("key"), F.col("centrality").alias("value")) for e, eps in ((edges, E1), (g.edges, None))),
+    }
+    out = [a.join(b.withColumnRenamed("value", "exact"), "key").select(F.lit(m).alias("metric"), "key", F.lit(0).cast("long").alias("partner"), F.col("value").alias("estimate"), "exact") for m, (a, b) in found.items()]
+    exact = similarity.structural(g.edges, None, g.degrees()).select("u", "v", F.col("score").alias("exact"))
+    near = similarity.private(edges, None, degrees, g.n(), E1).join(exact, ["u", "v"], "left")
+    pairs = near.select(F.explode(F.array(F.lit("structural"), F.lit("cosine"))).alias("metric"), F.col("u").alias("key"), F.col("v").alias("partner"), F.col("score").alias("estimate"), F.coalesce("exact", F.lit(0.0)).alias("exact"))  # on 0/1 rows the two measures are one
+    return _union([*out, pairs])
 
 
 _W14 = [(t, d, n) for t, d, n in ((1, 2, 4), (1, 3, 4), (3, 3, 4), (0, 5, 6))]
