@@ -31,7 +31,7 @@ from ..session import cut
 
 SCALE = 1024
 #: Vectors in a shard at most, about; vectors in a leaf; shards whose queries travel in one pack.
-SHARD_ROWS, LEAF_ROWS, PACK_SHARDS = 4096, 96, 8
+SHARD_ROWS, LEAF_ROWS, PACK_SHARDS = 4096, 256, 8
 #: Least number of shards, so that small tables are dealt to many tasks.
 LEAST_SHARDS = 16
 
