@@ -208,9 +208,9 @@ def w6_random_comm(spark, d):
 _KB = "CASE method WHEN 'bits_only' THEN (n // 2) / 8.0 WHEN 'framework' THEN (n // 2) / 8.0 + 2 ELSE n * 6 / 8.0 END / 1000.0"
 
 
-@query("w7_uplink", f"SELECT graph, method, round({_KB}, 6)::DOUBLE AS kb FROM (SELECT 'supplier_clearance' AS graph, count(*) AS n FROM supplier UNION ALL SELECT 'customer_affinity', count(*) FROM customer UNION ALL SELECT 'part_copurchase', count(*) FROM part), (VALUES ('framework'), ('bits_only'), ('synthetic')) v(method)")
+@query("w7_uplink", f"SELECT graph, method, round({_KB}, 6)::DOUBLE AS kb FROM (SELECT 'supplier_clearance' AS graph, count(*) AS n FROM supplier UNION ALL SELECT 'customer_affinity', count(*) FROM customer UNION ALL SELECT 'part_copurchase', count(*) FROM part UNION ALL SELECT 'document_overlap', count(*) FROM documents), (VALUES ('framework'), ('bits_only'), ('synthetic')) v(method)")
 def w7_uplink(spark, d):
-    sizes = _union([builders.table(spark, d, t).agg(F.lit(name).alias("graph"), F.count(F.lit(1)).alias("n")) for name, t in (("supplier_clearance", "supplier"), ("customer_affinity", "customer"), ("part_copurchase", "part"))])
+    sizes = _union([builders.table(spark, d, t).agg(F.lit(name).alias("graph"), F.count(F.lit(1)).alias("n")) for name, t in (("supplier_clearance", "supplier"), ("customer_affinity", "customer"), ("part_copurchase", "part"), ("document_overlap", "documents"))])
     return _union([sizes.select("graph", F.lit(m).alias("method"), r6(measures.uplink_kb(F.col("n"), m), "kb")) for m in ("framework", "bits_only", "synthetic")])
 
 

@@ -6,10 +6,10 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .operators import clustering
 from .plans import pipeline
-from .queries import base, collection, estimates, relational, workloads
+from .queries import base, collection, estimates, relational, sweeps, workloads
 from .sources import builders
 
-__all__ = ["collection", "estimates", "flagship", "oracle_sql", "queries", "relational", "workloads"]
+__all__ = ["collection", "estimates", "flagship", "oracle_sql", "queries", "relational", "sweeps", "workloads"]
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
