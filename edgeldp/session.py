@@ -50,6 +50,17 @@ def scratch(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+def written(df: DataFrame) -> DataFrame:
+    """The same rows read from a Parquet table in the shared folder, for the steps of iterations.
+
+    A checkpointed table keeps the size that was estimated for its plan.  Joins multiply these sizes, so
+    that in a loop the number of their digits grows by a factor a round; a written one has the size of its files.
+    """
+    path = scratch(df.sparkSession, "step")
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def ship_package(spark: SparkSession) -> None:
     """Let the executors' Python find this package unless their import path has it already; once for each context."""
     root = Path(__file__).resolve().parents[1]

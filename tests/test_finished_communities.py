@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 import pytest
 
 from edgeldp.operators import community
@@ -36,3 +38,26 @@ def test_propagation_ends_on_two_sides(spark, monkeypatch):
     edges = spark.createDataFrame([(1, 2)], "u long, v long")
     got = community.propagate(nodes, edges, 50).collect()
     assert len({r["community"] for r in got}) == 1
+
+
+def test_parallel_kernel_is_as_good_as_the_sequential_one(spark):
+    from edgeldp.graph import LdpGraph
+    from edgeldp.operators import modularity
+
+    nodes, edges, degrees = cliques(spark, (6, 5, 4, 6))
+    both = []
+    for kernel in ("sequential", "parallel"):
+        found = community.detect(nodes, edges, degrees, "d", kernel=kernel)
+        both.append(modularity.total(modularity.exact(LdpGraph(nodes, edges), found)).first()[0])
+    assert both[1] >= 0.95 * both[0] > 0.5
+
+
+def test_steps_of_a_loop_do_not_grow_their_estimated_size(spark, capsys):
+    from edgeldp.session import written
+
+    state, other = spark.range(20).toDF("rank"), spark.range(20).toDF("rank")
+    for _ in range(4):
+        state = written(state.join(other, "rank").select("rank"))
+    state.explain("cost")
+    found = re.findall(r"sizeInBytes=([0-9.]+) (B|KiB)", capsys.readouterr().out)
+    assert found and len(found[0][0]) < 8
