@@ -7,7 +7,7 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..session import cut
+from ..session import cut, written
 from .collector import mirror
 
 
@@ -37,7 +37,7 @@ def eigenvector(nodes: DataFrame, edges: DataFrame, k: int, eps1: float | None =
             rows = rows.crossJoin(F.broadcast(rows.agg(F.max(F.abs("y")).alias("m")))).withColumn("y", F.when(F.col("m") > 0, F.col("y") / F.col("m")).otherwise(0.0))
         vector = rows.select("rank", F.col("y").alias("x"))
         if turn < k - 1:
-            vector = cut(vector)  # each step reads it three times, so an uncut plan would grow threefold
+            vector = written(vector)  # each step reads it three times, so an uncut plan would grow threefold
     return vector.select("rank", F.col("x").alias("centrality"))
 
 

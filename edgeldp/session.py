@@ -58,6 +58,7 @@ def written(df: DataFrame) -> DataFrame:
     """
     path = scratch(df.sparkSession, "step")
     df.write.parquet(path)
+    df.sparkSession.sparkContext._jvm.System.gc()  # frees shuffle files, as in cut
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
