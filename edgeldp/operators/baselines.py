@@ -12,13 +12,13 @@ from pyspark.sql import functions as F
 from ..functions import formulas as f
 from ..functions.prf import Prf
 from ..graph import LdpGraph
-from ..session import cut
+from ..session import cut, written
 from . import clustering, collector, modularity, perturb
 
 
 def bits_only_reports(g: LdpGraph, eps: float, prf: Prf = Prf(), degree: str = "calibrated") -> tuple[DataFrame, DataFrame]:
     """Observed edges with the whole budget, and degrees from them (``naive``: uncalibrated sums)."""
-    edges = cut(perturb.ones(perturb.half_matrix(g, eps, prf)))
+    edges = written(perturb.observed_edges(g, eps, prf))
     obs = collector.observed(g.nodes, edges)
     return edges, collector.degrees_from_bits(obs, g.n(), eps, degree == "calibrated")
 

@@ -26,7 +26,7 @@ def eigenvector(nodes: DataFrame, edges: DataFrame, k: int, eps1: float | None =
     With ``eps1`` each product with the observed matrix is debiased by a
     rank-one term, so the matrix is never made dense.
     """
-    arcs, nodes = cut(mirror(edges)), cut(nodes.select("rank"))
+    arcs, nodes = mirror(written(edges)), cut(nodes.select("rank"))
     vector = nodes.select("rank", F.lit(1.0).alias("x"))
     q = 0.0 if eps1 is None else 1 / (1 + math.exp(eps1))
     for turn in range(k):

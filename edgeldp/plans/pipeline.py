@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from ..functions.prf import Prf
 from ..graph import LdpGraph
 from ..operators import clustering, collector, modularity, perturb
-from ..session import cut
+from ..session import cut, written
 from . import allocate, budget
 
 
@@ -43,9 +43,9 @@ def collect(g: LdpGraph, eps: float, metric: str = "clustering", allocation: str
     elif layout == "sparse":
         edges, eps1 = perturb.sparse_half_matrix(g, plan.bits, prf), plan.bits
     else:
-        edges, eps1 = perturb.ones(perturb.half_matrix(g, plan.bits, prf, mechanism=mechanism)), plan.bits
+        edges, eps1 = perturb.observed_edges(g, plan.bits, prf), plan.bits
     plan = budget.BudgetPlan(plan.pilot, eps1, plan.degree)
-    edges = cut(edges)
+    edges = written(edges)
     noisy = cut(perturb.degree_noise(g.degrees(), plan.degree, prf).select("rank", "d_noisy"))
     obs = collector.observed(g.nodes, edges)
     degrees = cut(collector.refined_degrees(obs, noisy, n, eps1, plan.degree, variance))
